@@ -1,0 +1,10 @@
+"""Queries over the given tables and the SQL they are compared with."""
+
+from __future__ import annotations
+
+QUERIES: dict = {}
+ORACLES: dict = {}
+
+
+def flagship(spark, sf_dir):
+    raise NotImplementedError
