@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-#: Bits of an axis; three axes fit a BIGINT.
-AXIS_BITS = 21
-# Masks that spread 21 bits to every third place, and 31 bits to every second.
+#: Bits of an axis: sides up to 65 536, sixteen times the largest grid foreseen.
+AXIS_BITS = 16
+# Masks that spread the bits of an axis to every third place, and to every second.
 _SPREAD3 = ((32, 0x1F00000000FFFF), (16, 0x1F0000FF0000FF), (8, 0x100F00F00F00F00F), (4, 0x10C30C30C30C30C3), (2, 0x1249249249249249))
 _SPREAD2 = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
 
@@ -17,9 +17,12 @@ def _long(v: int) -> Column:
 
 
 def _spread(c: Column, steps) -> Column:
+    """The copy shifted by s and the number itself share no bits, so times 2**s + 1 is both: the expression names its
+    operand once, and plans over addresses stay small."""
     c = c.cast("long")
     for shift, mask in steps:
-        c = c.bitwiseOR(F.shiftleft(c, shift)).bitwiseAND(_long(mask))
+        if shift <= AXIS_BITS:
+            c = (c * _long((1 << shift) + 1)).bitwiseAND(_long(mask))
     return c
 
 

@@ -37,4 +37,5 @@ def gather(cube: np.ndarray, base: np.ndarray, order: int) -> np.ndarray:
 
 
 def contract(block: np.ndarray, wx: np.ndarray, wy: np.ndarray, wz: np.ndarray) -> np.ndarray:
-    return np.einsum("nijk,ni,nj,nk->n", block, wx, wy, wz, optimize=True)
+    """One axis after the other, without a threaded library: many workers share a machine."""
+    return np.einsum("ni,ni->n", np.einsum("nij,nj->ni", np.einsum("nijk,nk->nij", block, wz), wy), wx)

@@ -6,55 +6,63 @@ from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.kernels import contract, gather, nodes, weights
 from ..plans.grid import GridSpec, cell, kernel_fits, locate
+from ..plans.lineage import cut
 
 #: Points joined to one copy of an atom; an atom that is asked for more often is joined more than once.
 CHUNK = 20_000
 GRADIENT = [f"a{i}{j}" for i in (1, 2, 3) for j in (1, 2, 3)]
 
 
-def _eval(batches: Iterator[pd.DataFrame], g: GridSpec, order: int, what: str) -> Iterator[pd.DataFrame]:
-    for pdf in batches:
-        for row in pdf.itertuples(index=False):
-            p = pd.DataFrame.from_records([x if isinstance(x, dict) else x.asDict() for x in row.pts])
-            base = np.stack([p[f"i{a}"].to_numpy() % g.atom + g.halo for a in "xyz"], axis=1)
-            fr = [p[f"f{a}"].to_numpy() for a in "xyz"]
+def _eval(batches: Iterator[pa.RecordBatch], g: GridSpec, order: int, what: str) -> Iterator[pa.RecordBatch]:
+    """Rows of (step, pts, fields): an atom with the points that ask for it."""
+    for batch in batches:
+        steps, pts = batch.column("step").to_numpy(zero_copy_only=False), batch.column("pts")
+        flat, ends = pts.flatten(), pts.offsets.to_numpy() - pts.offsets[0].as_py()
+        cols = {c: flat.field(c).to_numpy(zero_copy_only=False) for c in ("pid", "ix", "iy", "iz", "fx", "fy", "fz")}
+        cubes = {f: batch.column(f).flatten().to_numpy(zero_copy_only=False).reshape((-1,) + (g.side,) * 3) for f in ("uvwp" if what == "value" else "uvw")}
+        for k, step in enumerate(steps):
+            p = {c: v[ends[k] : ends[k + 1]] for c, v in cols.items()}
+            base = np.stack([p[f"i{a}"] % g.atom + g.halo for a in "xyz"], axis=1)
+            fr = [p[f"f{a}"] for a in "xyz"]
             if order == 1:
                 base = np.stack([b + (f >= 0.5) for b, f in zip(base.T, fr, strict=True)], axis=1)
             w0 = [weights(f, order) for f in fr]
-            out = {"pid": p["pid"].to_numpy(), "step": np.full(len(p), row.step)}
+            out = {"pid": p["pid"], "step": np.full(len(base), step, dtype=np.int32)}
             if what == "value":
                 for f in "uvwp":
-                    out[f] = contract(gather(np.asarray(getattr(row, f), float).reshape((g.side,) * 3), base, order), *w0)
+                    out[f] = contract(gather(cubes[f][k].astype(float), base, order), *w0)
             else:
                 deriv = 1 if what == "gradient" else 2
                 w1 = [weights(f, order, deriv) / g.h**deriv for f in fr]
                 for i, f in enumerate("uvw", 1):
-                    block = gather(np.asarray(getattr(row, f), float).reshape((g.side,) * 3), base, order)
+                    block = gather(cubes[f][k].astype(float), base, order)
                     parts = [contract(block, *[w1[a] if a == j else w0[a] for a in range(3)]) for j in range(3)]
                     if what == "gradient":
                         out |= {f"a{i}{j}": x for j, x in enumerate(parts, 1)}
                     else:
                         out[f"lap_{f}"] = sum(parts)
-            yield pd.DataFrame(out)
+            yield pa.RecordBatch.from_arrays([pa.array(v) for v in out.values()], names=list(out))
 
 
 def _beside(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int, what: str, columns: list[str]) -> DataFrame:
-    """Points grouped by atom (in chunks) meet each atom once; the kernel runs where the atom is."""
+    """Points grouped by atom (in chunks) meet each atom once; the kernel runs where the atom is.
+
+    Located points are stored once: they are read twice, and their address expressions stay out of later plans."""
     if not kernel_fits(order, g):
         raise ValueError(f"order {order} needs a border of {order // 2}; use the stencil join")
-    p = locate(points, g).withColumn("chunk", F.pmod(F.xxhash64("pid"), F.lit(1 << 20)))
+    p = cut(locate(points, g)).withColumn("chunk", F.pmod(F.xxhash64("pid"), F.lit(1 << 20)))
     load = p.groupBy("step", "atom").agg(F.ceil(F.count(F.lit(1)) / CHUNK).alias("chunks"))
     p = p.join(load, ["step", "atom"]).withColumn("chunk", F.col("chunk") % F.col("chunks"))
     grouped = p.groupBy("step", "atom", "chunk").agg(F.collect_list(F.struct("pid", "ix", "iy", "iz", "fx", "fy", "fz")).alias("pts"))
     fields = "uvwp" if what == "value" else "uvw"
     joined = grouped.join(atoms.select("step", "atom", *fields), ["step", "atom"]).select("step", "pts", *fields)
-    return joined.mapInPandas(lambda it: _eval(it, g, order, what), "pid long, step int, " + ", ".join(f"{c} double" for c in columns))
+    return joined.mapInArrow(lambda it: _eval(it, g, order, what), "pid long, step int, " + ", ".join(f"{c} double" for c in columns))
 
 
 def lagrange(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int = 6) -> DataFrame:

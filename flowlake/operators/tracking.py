@@ -6,15 +6,14 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.grid import GridSpec
+from ..plans.lineage import cut
 from .interpolate import _eval, lagrange
 
-#: Steps between lineage cuts.
-CUT_EVERY = 5
-
 
 def euler(dt: float, extent: float) -> Callable[[DataFrame], DataFrame]:
     return lambda p: p.withColumns({a: F.pmod(F.col(a) + dt * F.col(v), F.lit(float(extent))) for a, v in zip("xyz", "uvw", strict=True)} | {f"p{v}": F.col(v) for v in "uvw"})
@@ -32,27 +31,17 @@ def inertial(dt: float, extent: float, lag: float) -> Callable[[DataFrame], Data
     return lambda p: p.withColumns({f"_{v}": own(v) for v in "uvw"}).withColumns({a: F.pmod(F.col(a) + dt * F.col(f"_{v}"), F.lit(float(extent))) for a, v in zip("xyz", "uvw", strict=True)} | {f"p{v}": F.col(f"_{v}") for v in "uvw"}).drop("_u", "_v", "_w")
 
 
-def _cut(df: DataFrame) -> DataFrame:
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        import tempfile
-
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="flowlake-"))
-    return df.checkpoint()
-
-
 def track(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, advance: Callable[[DataFrame], DataFrame], order: int = 6, direction: int = 1) -> DataFrame:
     """(pid, step, x, y, z) of start points (pid, step, x, y, z) and of every step after (direction -1: before).
 
-    Each step is one batch; the plan is cut through the checkpoint folder every few steps, so it does not grow.
+    Each step is one batch; its result goes through the checkpoint folder, so that plans stay those of one step.
     """
     now = start.select("pid", "step", "x", "y", "z", *[F.lit(None).cast("double").alias(f"p{v}") for v in "uvw"])
     out = now.select("pid", "step", "x", "y", "z")
-    for k in range(steps):
+    for _ in range(steps):
         vel = lagrange(now.select("pid", "step", "x", "y", "z"), atoms, g, order).drop("p")
         now = advance(now.join(vel, ["pid", "step"])).select("pid", (F.col("step") + direction).alias("step"), "x", "y", "z", "pu", "pv", "pw")
-        if k % CUT_EVERY == CUT_EVERY - 1:
-            now = _cut(now)
+        now = cut(now)  # it is read three times by the next step
         out = out.unionByName(now.select("pid", "step", "x", "y", "z"))
     return out
 
@@ -64,6 +53,7 @@ def sweep(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, dts: list
     p = start.join(F.broadcast(rows), F.lit(True))
     now = p.select((F.col("pid") * k + F.col("param")).alias("pid"), "step", "x", "y", "z", "dt")
     for _ in range(steps):
+        now = cut(now)
         vel = lagrange(now, atoms, g, order).drop("p")
         now = now.join(vel, ["pid", "step"]).select("pid", (F.col("step") + 1).alias("step"), *[F.pmod(F.col(a) + F.col("dt") * F.col(v), F.lit(float(g.extent or g.n))).alias(a) for a, v in zip("xyz", "uvw", strict=True)], "dt")
     return now.select(F.expr(f"pid div {k}").alias("pid"), F.expr(f"cast(pid % {k} as int)").alias("param"), "step", "x", "y", "z")
@@ -123,8 +113,8 @@ def loop_database(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, d
                 sel = np.isin(recs["pid"], part.pid.to_numpy()) & (recs["step"] == step)
                 dicts = pd.DataFrame({k: v[sel] for k, v in recs.items()}).to_dict("records")
                 r = rows[int(step)]
-                batch = pd.DataFrame({"step": [int(step)], "pts": [dicts], **{f: [getattr(r, f)] for f in "uvwp"}})
-                j = part.merge(next(_eval(iter([batch]), g, order, "value")).drop(columns=["step", "p"]), on="pid")
+                batch = pa.RecordBatch.from_pylist([{"step": int(step), "pts": dicts, **{f: list(getattr(r, f)) for f in "uvwp"}}])
+                j = part.merge(next(_eval(iter([batch]), g, order, "value")).to_pandas().drop(columns=["step", "p"]), on="pid")
                 moved.append(pd.DataFrame({"pid": j.pid, "step": j.step + 1, **{a: np.mod(j[a] + dt * j[v], extent) for a, v in zip("xyz", "uvw", strict=True)}}))
             now = pd.concat(moved)
         return pd.concat(out) if out else now
@@ -134,7 +124,7 @@ def loop_database(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, d
     now, finished = start.select("pid", "step", "x", "y", "z"), None
     for _ in range(steps + 1):
         pts = locate(now, g).select("pid", "step", "x", "y", "z", "atom")
-        got = _cut(pts.groupBy("atom").cogroup(atoms.groupBy("atom")).applyInPandas(lambda a, b: run(a, b) if len(a) else a[["pid", "step", "x", "y", "z"]], "pid long, step int, x double, y double, z double"))
+        got = cut(pts.groupBy("atom").cogroup(atoms.groupBy("atom")).applyInPandas(lambda a, b: run(a, b) if len(a) else a[["pid", "step", "x", "y", "z"]], "pid long, step int, x double, y double, z double"))
         done = got.where(F.col("step") >= goal)
         finished = done if finished is None else finished.unionByName(done)
         now = got.where(F.col("step") < goal)

@@ -12,6 +12,7 @@ from ..operators import interpolate as I
 from ..operators import stats as ST
 from ..operators.schedule import order as scheduled
 from ..plans.grid import GridSpec, locate
+from ..plans.lineage import cut
 from ..sources import tables as T
 from . import sql as S
 from .registry import query
@@ -25,7 +26,7 @@ def tally_grid(n: int) -> GridSpec:
 
 def tally_atoms(spark, d):
     n = T.side(spark, d)
-    return at.build(T.tally_voxels(spark, d, n), tally_grid(n)), tally_grid(n)
+    return cut(at.build(T.tally_voxels(spark, d, n), tally_grid(n))), tally_grid(n)
 
 
 def rounded(df, *columns, digits=6):
