@@ -26,6 +26,14 @@ def _spread(c: Column, steps) -> Column:
     return c
 
 
+def _spread2(c: Column) -> Column:
+    """In a plane the copies overlap before the mask, so they are joined bit by bit."""
+    c = c.cast("long")
+    for shift, mask in _SPREAD2:
+        c = c.bitwiseOR(F.shiftleft(c, shift)).bitwiseAND(_long(mask))
+    return c
+
+
 def _gather(c: Column, steps, last: int) -> Column:
     c = c.bitwiseAND(_long(steps[-1][1]))
     masks = [m for _, m in steps[:-1]][::-1] + [last]
@@ -41,7 +49,7 @@ def morton3(x: Column, y: Column, z: Column) -> Column:
 
 def morton2(x: Column, z: Column) -> Column:
     """z on the higher bit of each pair, x on the lower."""
-    return F.shiftleft(_spread(z, _SPREAD2), 1).bitwiseOR(_spread(x, _SPREAD2))
+    return F.shiftleft(_spread2(z), 1).bitwiseOR(_spread2(x))
 
 
 def unmorton3(code: Column) -> Column:

@@ -201,12 +201,12 @@ def filter_discrepancy(spark, d):
     return out
 
 
-@query("interp_filtered", f"WITH {S.VOXELS}, {S.order_points()}, o AS (SELECT unnest([-1, 0, 1]) AS o), filt AS (SELECT q.step, q.x, q.y, q.z, " + ", ".join(f"sum(t.{f}) / 27 AS {f}" for f in "uvwp") + f" FROM voxels q CROSS JOIN o ox CROSS JOIN o oy CROSS JOIN o oz JOIN voxels t ON t.step = q.step AND t.x = (q.x + ox.o + {S.N}) % {S.N} AND t.y = (q.y + oy.o + {S.N}) % {S.N} AND t.z = (q.z + oz.o + {S.N}) % {S.N} GROUP BY q.step, q.x, q.y, q.z), {S.stencil('pts', 4, voxels='filt')} SELECT pid, step, " + ", ".join(f"round(sum(cx * cy * cz * {f}), 2) + 0.0 AS {f}" for f in "uvw") + " FROM st GROUP BY pid, step")
+@query("interp_filtered", f"WITH {S.VOXELS}, {S.order_points()}, o AS (SELECT unnest([-1, 0, 1]) AS o), filt AS (SELECT q.step, q.x, q.y, q.z, " + ", ".join(f"sum(t.{f}) / 27 AS {f}" for f in "uvwp") + f" FROM voxels q CROSS JOIN o ox CROSS JOIN o oy CROSS JOIN o oz JOIN voxels t ON t.step = q.step AND t.x = (q.x + ox.o + {S.N}) % {S.N} AND t.y = (q.y + oy.o + {S.N}) % {S.N} AND t.z = (q.z + oz.o + {S.N}) % {S.N} GROUP BY q.step, q.x, q.y, q.z), {S.stencil('pts', 4, voxels='filt')} SELECT pid, step, " + ", ".join(f"round(sum(cx * cy * cz * {f}), 4) + 0.0 AS {f}" for f in "uvw") + " FROM st GROUP BY pid, step")
 def interp_filtered(spark, d):
     n = T.side(spark, d)
     smooth = FI.local(T.tally_voxels(spark, d, n), n, 3, fields="uvwp")
-    got = I.lagrange(T.order_points(spark, d, n), at.build(smooth, tally_grid(n)), tally_grid(n), 4)
-    return rounded(got.drop("p"), *"uvw", digits=2)
+    got = I.lagrange_stencil(T.order_points(spark, d, n), cut(smooth), tally_grid(n), 4)  # in double precision, like the SQL
+    return rounded(got.drop("p"), *"uvw", digits=4)
 
 
 # Differences.
