@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -30,6 +33,32 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+#: Bytes of an Arrow batch on its way to Python, where the session allows more.
+ARROW_BYTES = 16 << 20
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """Bound Arrow batches by bytes too (a setting of the running session): rows of long texts are few to a batch."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(key).lower().rstrip("b")
+    if not now.isdigit() or int(now) > ARROW_BYTES:
+        spark.conf.set(key, str(ARROW_BYTES))
+
+
+def pieces(batch: pa.RecordBatch, texts: list[int], most: int, rows: int = 1000) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch whose texts (columns by place) hold about most bytes, or one row of more."""
+    size = np.zeros(batch.num_rows, dtype=np.int64)
+    for i in texts:
+        size += pc.fill_null(pc.binary_length(batch.column(i)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    total = np.cumsum(size)
+    at = 0
+    while at < batch.num_rows:
+        before = total[at - 1] if at else 0
+        to = min(at + rows, max(at + 1, int(np.searchsorted(total, before + most, side="right"))))
+        yield batch.slice(at, to - at)
+        at = to
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """Finaliser of a 64-bit hash, elementwise."""
     h = h ^ (h >> U(30))

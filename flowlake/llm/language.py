@@ -14,19 +14,20 @@ from __future__ import annotations
 
 
 from collections.abc import Iterator
-from functools import cache
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import mix, table
+from .common import bound_batches, mix, table
 
 SIZE = 1024
 GRAM = 3
-#: Texts bundled together, by characters.
-CHUNK = 1_000_000
+#: Texts bundled together, by characters and by number.
+CHUNK = 500_000
+ROWS = 1000
 SEED = 0x5EED
 #: A text under this cosine with every language is rejected by keep_known.
 LEAST = 0.05
@@ -41,14 +42,14 @@ def _letters() -> np.ndarray:
     return _LETTER
 
 
-@cache
+@lru_cache(maxsize=8192)
 def _base(code: int) -> np.ndarray:
     """Signs of a letter's vector."""
     bits = mix(np.arange(SIZE // 64, dtype=np.uint64) + np.uint64(code * 1_000_003 + SEED))
     return (np.unpackbits(bits.view(np.uint8)).astype(np.int8) * 2 - 1).astype(np.int8)
 
 
-@cache
+@lru_cache(maxsize=8192)
 def _rolled(code: int, by: int) -> np.ndarray:
     return np.roll(_base(code), by)
 
@@ -115,7 +116,7 @@ def _chunks(column: list[str | None]) -> Iterator[slice]:
     at, size = 0, 0
     for i, t in enumerate(column):
         size += len(t or "")
-        if size >= CHUNK:
+        if size >= CHUNK or i + 1 - at >= ROWS:
             yield slice(at, i + 1)
             at, size = i + 1, 0
     if at < len(column):
@@ -150,6 +151,7 @@ def held_out(doc_id: F.Column) -> F.Column:
 
 def prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
     """Language vectors from all labelled rows given. SIZE numbers of each language reach the driver, no more."""
+    bound_batches(docs.sparkSession)
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.col("text").cast("string"), F.col("lang").cast("string"))
     parts = rows.mapInArrow(_learn, "lang string, v array<double>")
     sums = parts.select("lang", F.posexplode("v").alias("i", "x")).groupBy("lang", "i").agg(F.sum("x").alias("x")).groupBy("lang").agg(F.array_sort(F.collect_list(F.struct("i", "x"))).alias("v"))
