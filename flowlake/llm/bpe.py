@@ -18,15 +18,20 @@ import unicodedata
 from collections.abc import Iterator
 from functools import cache
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import bound_batches, pieces, release, table
 
-#: Words kept encoded in a Python worker; beyond it the store is emptied (memory only, results are the same).
-KEEP_WORDS = 500_000
+#: Words kept encoded in a Python worker; beyond it only those of the batch at hand stay (memory only, results are the same).
+KEEP_WORDS = 200_000
+#: Borders and prefixes kept in a Python worker; beyond it the store is emptied.
+KEEP_BORDERS = 500_000
+#: Bytes of texts encoded together.
+CHUNK = 2 << 20
 #: Trie nodes up to this depth stay from batch to batch.
 NEAR_ROOT = 6
 
@@ -80,7 +85,7 @@ class Codec:
         self.flat_rank = {(flat[x], flat[y]): r for (x, y), r in self.rank.items()}
         #: How each token was made: rank and halves.
         self.made = {x + y: (r, x, y) for (x, y), r in self.flat_rank.items()}
-        self.border: dict[tuple[str, str], bool] = {}
+        self.border: dict[int, bool] = {}  # by both ids in one number
         self.whole: dict[str, bool] = {}
         self.near: dict[str, str] = {}
         #: By word (or id of a special token): its ids, and the strings of its tokens, each joined by a space.
@@ -141,8 +146,9 @@ class Codec:
         paths = {self._path(w): w for w in words}
         out, last, before = {}, [""], ""
         ids_of, tails, border, whole, near = self.ids_of, self.tails, self.border, self.whole, self.near
-        if len(near) > KEEP_WORDS:
-            near.clear()
+        for store in (near, border):
+            if len(store) > KEEP_BORDERS:
+                store.clear()
         for path in sorted(paths):
             shared, most = 0, min(len(before), len(path))
             while shared < most and before[shared] == path[shared]:
@@ -163,10 +169,10 @@ class Codec:
                             if ok is None:
                                 ok = whole[piece] = self._alone(piece)
                         else:
-                            key = (last[i - n], piece)
+                            key = ids_of[last[i - n]] << 32 | ids_of[piece]
                             ok = border.get(key)
                             if ok is None:
-                                ok = border[key] = self._holds(*key)
+                                ok = border[key] = self._holds(last[i - n], piece)
                         if ok:
                             last.append(piece)
                             if i <= NEAR_ROOT:
@@ -207,16 +213,22 @@ class Codec:
         return out
 
     def learn(self, batch: list[list[str | int]]) -> None:
+        used = set().union(*batch)
         if len(self.ids) > KEEP_WORDS:
-            self.ids.clear()
-            self.strings.clear()
-        new = set().union(*batch).difference(self.ids)
+            stay = used.intersection(self.ids)
+            self.ids = {w: self.ids[w] for w in stay}
+            self.strings = {w: self.strings[w] for w in stay}
+        new = used.difference(self.ids)
         got = {i: [i] for i in new if isinstance(i, int)}
         got |= self.encode_words(new.difference(got))
         for w, ids in got.items():
             self.ids[w] = " ".join(map(str, ids))
             self.strings[w] = " ".join([self.names[i] for i in ids])
 
+    def forget(self) -> None:
+        """Empty the stores of words and prefixes; a task's words are mostly its own."""
+        self.ids, self.strings, self.near = {}, {}, {}
+
     def decode(self, ids: list[int]) -> str:
         """The tokenizer file names no decoder: the tokens' strings, with a space between them."""
         return " ".join(self.names[i] for i in ids)
@@ -227,11 +239,16 @@ def codec(path: str) -> Codec:
     return Codec(path)
 
 
+def _lists(ids: list[str], counts: list[int]) -> pa.Array:
+    """Printed ids as lists of integers."""
+    flat = pa.array(list(map(int, " ".join(ids).split())), pa.int32())
+    return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *counts]), pa.int32()), flat)
+
+
 def _encode(path: str, batches: Iterator[pa.RecordBatch], full: bool) -> Iterator[pa.RecordBatch]:
     c = codec(path)
     for batch in batches:
-        for at in range(0, batch.num_rows, 1000):
-            piece = batch.slice(at, 1000)
+        for piece in pieces(batch, [1], CHUNK):
             parts = [c.parts(t or "") for t in piece.column(1).to_pylist()]
             c.learn(parts)
             ids = [" ".join(map(c.ids.__getitem__, p)) for p in parts]
@@ -239,12 +256,15 @@ def _encode(path: str, batches: Iterator[pa.RecordBatch], full: bool) -> Iterato
             counts = [s.count(" ") + 1 if s else 0 for s in ids]
             sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
             cols = [piece.column(0), pa.array(counts, pa.int64())]
-            cols += [pa.array([[int(x) for x in s.split()] for s in ids], pa.list_(pa.int32())), pa.array(decoded)] if full else [pa.array(map(sha, ids)), pa.array(map(sha, decoded))]
+            cols += [_lists(ids, counts), pa.array(decoded)] if full else [pa.array(map(sha, ids)), pa.array(map(sha, decoded))]
             yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_tokens", *(("ids", "decoded") if full else ("ids_sha256", "decoded_sha256"))])
+    c.forget()
+    release()
 
 
 def encode(docs: DataFrame, path: str, full: bool = True) -> DataFrame:
     """(doc_id, n_tokens, ids, decoded) of every text; with full=False digests stand for ids and decoded text."""
+    bound_batches(docs.sparkSession)
     out = "ids array<int>, decoded string" if full else "ids_sha256 string, decoded_sha256 string"
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lambda it: _encode(path, it, full), f"doc_id long, n_tokens long, {out}")
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 from collections.abc import Iterator
 
@@ -59,6 +60,14 @@ def pieces(batch: pa.RecordBatch, texts: list[int], most: int, rows: int = 1000)
         at = to
 
 
+def release() -> None:
+    """Give freed memory back at a task's end: the next stages reuse the Python worker, and what it holds counts as the executor's."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """Finaliser of a 64-bit hash, elementwise."""
     h = h ^ (h >> U(30))
