@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bound_batches, mix, table
+from .common import bound_batches, mix, release, table
 
 SIZE = 1024
 GRAM = 3
@@ -141,6 +141,7 @@ def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 got += counts[:, k : k + 8192] @ gram_vectors(distinct[k : k + 8192])
             for x, v in zip(names, got, strict=True):
                 sums[x] = sums.get(x, 0) + v
+    release()
     if sums:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([v.tolist() for v in sums.values()], pa.list_(pa.float64()))], names=["lang", "v"])
 
@@ -194,6 +195,7 @@ def keep_known(docs: DataFrame, least: float = LEAST) -> DataFrame:
             fed = pa.RecordBatch.from_arrays([b.column(at), b.column(at), b.column(at)], names=["a", "b", "c"])
             flags = [(x != "und") and s >= least for p in _predict([fed], names, unit) for x, s in zip(p.column(2).to_pylist(), p.column(3).to_pylist(), strict=True)]
             yield b.filter(pa.array(flags, pa.bool_()))
+        release()
 
     return docs.mapInArrow(kept, docs.schema)
 
