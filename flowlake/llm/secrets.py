@@ -2,8 +2,8 @@
 
 Base spans follow three patterns (assigned values, access keys, long hex runs). The method adds runs of key characters
 that look drawn at random: for the encoding inferred from its characters (hex, base 32, base 64) a run must not be
-rejected by a chi-squared test of alphabet uniformity, by a runs test (above or below the alphabet's middle) or by a
-test of serial correlation. How easily a run passes that isn't random falls with its length; that chance enters a
+rejected by a chi-squared test of alphabet uniformity, by a runs test (above or below the alphabet's middle), by a
+test of serial correlation or by one of neighbours of one kind (digits, small letters, capitals, signs). How easily a run passes that isn't random falls with its length; that chance enters a
 Benjamini-Hochberg step over the runs of the text, so that short runs need more company than long ones.
 
 Nulls count as empty texts (no spans). Spans count code points, ends are exclusive; equal spans of several kinds
@@ -23,13 +23,17 @@ ACCESS = "AKIA[A-Z0-9]{16,}"
 HEX = "[0-9a-f]{24,}"
 KINDS = ["assign", "access", "hex", "random"]
 #: Runs that the battery judges: 20 or more key characters, with a digit and a letter.
-RUN = "(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]{0,40}[0-9])(?=[0-9+/_-]{0,40}[A-Za-z])[A-Za-z0-9+/_-]{20,}"
+RUN = "(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])(?=[0-9+/_-]*+[A-Za-z])[A-Za-z0-9+/_-]{20,}"
 #: Level of the false-discovery step.
 FDR = 0.01
 #: Two-sided bound of each test, in standard deviations.
 BOUND = 3.3
-#: How many times rarer a pass of a run that isn't random gets with each character beyond 16.
+#: Bounds above for neighbours of one kind, of base 64 and of smaller alphabets. Of runs of 20 or 21 characters joined from words and
+#: numbers 17 of 2781 and 7 of 591 pass all tests; of random base 64 of 20 to 32 characters 98 % do.
+ALIKE = (2.33, 2.0)
+#: How many times rarer a pass of a run that isn't random gets with each character beyond FROM. A lone run of 20 stands.
 DECAY = 1.8
+FROM = 12
 
 
 def _spans(text: Column, pattern: str, kind: int, group: Column | None = None, least: int = 0) -> Column:
@@ -86,8 +90,15 @@ def _battery(run: Column) -> Column:
     var = F.aggregate(places, F.lit(0.0), lambda a, p: a + (p - mid) * (p - mid))
     cov = F.aggregate(steps, F.lit(0.0), lambda a, s: a + (s["a"] - mid) * (s["b"] - mid))
     serial = F.when(var <= 0, 99.0).otherwise(F.abs(cov / var) * F.sqrt(n))
-    passed = (uniform <= BOUND) & (runs <= BOUND) & (serial <= BOUND)
-    return F.when(passed, F.pow(F.lit(1 / DECAY), n - 16)).otherwise(F.lit(1.0))
+    # Neighbours of one kind: words stay in small letters, numbers in digits.
+    kind = lambda c: F.when(c.between(48, 57), 0).when(c.between(97, 122), 1).when(c.between(65, 90), 2).otherwise(3)
+    kinds = F.transform(chars, kind)
+    both = F.zip_with(F.slice(kinds, F.lit(2), F.greatest(F.lit(0), F.size(kinds) - 1)), F.slice(kinds, F.lit(1), F.greatest(F.lit(0), F.size(kinds) - 1)), lambda a, b: a == b)
+    same = F.size(F.filter(both, lambda x: x)).cast("double")
+    share = F.when(is_hex, (10**2 + 6**2) / 16**2).when(is_32, (10**2 + 26**2) / 36**2).otherwise((10**2 + 26**2 + 26**2 + 2**2) / 64**2)
+    alike = (same - share * (n - 1)) / F.sqrt(share * (1 - share) * (n - 1))
+    passed = (uniform <= BOUND) & (runs <= BOUND) & (serial <= BOUND) & (alike <= F.when(size == 64, ALIKE[0]).otherwise(ALIKE[1]))
+    return F.when(passed, F.pow(F.lit(1 / DECAY), n - FROM)).otherwise(F.lit(1.0))
 
 
 def spans(docs: DataFrame, kept: list[str]) -> DataFrame:
