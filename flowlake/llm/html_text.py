@@ -1,10 +1,12 @@
 """Main text of web pages by tag-path ratios (operator 7).
 
 A page is read once as tags and text. Text length and punctuation are summed per tag path from the root, both ratios
-(per text node) are smoothed over the paths in page order and fused by their product; paths over the threshold are
-content paths. The heaviest of them names the article's element: the nearest article or main element around it,
-else the widest block around it below the body. Its text nodes are the content, but for those below elements that
-are no content by their name, role, class or id.
+(per text node) are smoothed over the paths in page order and fused by their product. The nodes of all paths over the
+threshold are content, with the inline elements in them. Beside them stands all that the elements around the heaviest
+path hold (every article, main or block named like one with text of it, else the widest block below the body): headings
+and short lists. Class, id and role names that mark what is no content are evidence only: such a path stays around
+the content from half the best path's ratio on, or from four times it for names of comments, advertisements and
+controls; elsewhere from four times it, but never where an article is marked. What is no content by its element (nav, aside, form ...) or hidden stays out.
 
 Null pages, pages without markup and pages cut off anywhere are read like browsers do: a null gives an empty text,
 open elements end with the page. Extra columns are left out; repeated rows give repeated results.
@@ -37,6 +39,8 @@ NO_CONTENT_NAME = re.compile(
     re.I,
 )
 PUNCTUATION = re.compile(r"[.,;:!?…。、，！？]")
+#: Those of them that need the higher ratio.
+_STRONG = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|sponsor\w*|menu|nav|navbar|navigation|breadcrumbs?|footer|cookies?|consent|gdpr|popup|modal|comments?|commentlist|replies|reply|respond|disqus|share|sharing|newsletter|subscribe|signup|login|toolbar|pagination|pager|contentinfo)(?:$|[\s_-])", re.I)
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*)(?:>|\Z)", re.S)
 _NAME = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:[\s=/]|$)|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none", re.I)
@@ -45,12 +49,14 @@ SPREAD = 1
 
 
 class Element:
-    __slots__ = ("name", "path", "dead", "parent", "label")
+    __slots__ = ("name", "path", "dead", "doubt", "parent", "label")
 
-    def __init__(self, name: str, parent: Element | None, label: str, dead: bool):
+    def __init__(self, name: str, parent: Element | None, label: str, dead: bool, doubt: int = 0):
         self.name, self.parent, self.label = name, parent, label
         self.path = f"{parent.path}/{name}{'.' + label if label else ''}" if parent else name
         self.dead = dead or (parent is not None and parent.dead)
+        # 1 or 2 below a name that marks what is no content.
+        self.doubt = max(doubt, parent.doubt) if parent else doubt
 
 
 def read(page: str) -> list[tuple[Element, str, bool]]:
@@ -113,7 +119,10 @@ def read(page: str) -> list[tuple[Element, str, bool]]:
         label = ""
         if attributes and not attributes.isspace():
             label = " ".join(next((x for x in g if x), "") for g in _NAME.findall(attributes))
-        dead = name in NOT_TEXT or bool(label and name not in ("html", "body", "article", "main") and NO_CONTENT_NAME.search(label)) or bool(attributes and _HIDDEN.search(attributes))
+        dead = name in NOT_TEXT or bool(attributes and _HIDDEN.search(attributes))
+        doubt = 0
+        if label and name not in ("html", "body", "article", "main") and NO_CONTENT_NAME.search(label):
+            doubt = 2 if _STRONG.search(label) else 1
         if name in VOID or (attributes.endswith("/") and name in ("svg", "math")):
             continue
         if name in RAW:
@@ -121,23 +130,33 @@ def read(page: str) -> list[tuple[Element, str, bool]]:
             at = end.end() if end else n
             broken = broken or name not in INLINE
             continue
-        stack.append(Element(name, stack[-1], label, dead))
+        stack.append(Element(name, stack[-1], label, dead, doubt))
     return out
 
 
-def weigh(nodes: list[tuple[Element, str, bool]]) -> dict[str, float]:
-    """Fused, smoothed ratios of the content paths: those not under the threshold (a spread below the mean at least)."""
+def _sums(nodes: list[tuple[Element, str, bool]], doubtful: bool) -> tuple[dict[str, float], dict[str, float]]:
+    """Text length of each path, and its ratios fused without smoothing."""
     length: dict[str, float] = {}
     marks: dict[str, float] = {}
     count: dict[str, int] = {}
     for e, t, _ in nodes:
-        if not e.dead and (s := len(t.strip())):
+        if not e.dead and bool(e.doubt) == doubtful and (s := len(t.strip())):
             length[e.path] = length.get(e.path, 0) + s
             marks[e.path] = marks.get(e.path, 0) + len(PUNCTUATION.findall(t))
             count[e.path] = count.get(e.path, 0) + 1
-    paths = list(length)
+    return {p: length[p] / count[p] for p in length}, {p: marks[p] / count[p] for p in length}
+
+
+def weigh(nodes: list[tuple[Element, str, bool]]) -> tuple[dict[str, float], set[str]]:
+    """Weights (fused, smoothed ratios times length) of all paths without doubt, and those paths over the threshold (the ratios' spread)."""
+    sizes, points = _sums(nodes, False)
+    paths = list(sizes)
     if not paths:
-        return {}
+        return {}, set()
+    total: dict[str, int] = {}
+    for e, t, _ in nodes:
+        if e.path in sizes:
+            total[e.path] = total.get(e.path, 0) + len(t.strip())
     kernel = {k: math.exp(-k * k / 2) for k in range(-SPREAD, SPREAD + 1)}
 
     def smooth(values: list[float]) -> list[float]:
@@ -147,23 +166,20 @@ def weigh(nodes: list[tuple[Element, str, bool]]) -> dict[str, float]:
             out.append(sum(w * v for w, v in got) / sum(w for w, _ in got))
         return out
 
-    texts = smooth([length[p] / count[p] for p in paths])
-    points = smooth([marks[p] / count[p] for p in paths])
-    fused = [t * (1 + m) for t, m in zip(texts, points, strict=True)]
+    fused = [t * (1 + m) for t, m in zip(smooth(list(sizes.values())), smooth(list(points.values())), strict=True)]
     mean = sum(fused) / len(fused)
     spread = math.sqrt(sum((f - mean) ** 2 for f in fused) / len(fused))
-    return {p: f * length[p] for p, f in zip(paths, fused, strict=True) if f >= min(mean - spread, max(fused))}
+    least = min(spread, max(fused))
+    return {p: f * total[p] for p, f in zip(paths, fused, strict=True)}, {p for p, f in zip(paths, fused, strict=True) if f >= least}
 
 
-def article(nodes: list[tuple[Element, str, bool]]) -> Element | None:
-    """The element that holds the content."""
-    weights = weigh(nodes)
-    if not weights:
-        return None
-    best = max(weights, key=weights.get)
+def holders(nodes: list[tuple[Element, str, bool]], best: str) -> tuple[list[Element], bool]:
+    """The elements around the text of the best path, and whether their names mark them."""
     inside: dict[int, tuple[float, Element]] = {}
+    total = 0
     for e, t, _ in nodes:
         if e.path == best and t.strip():
+            total += len(t.strip())
             up = e
             while up.parent is not None and up.name not in ("html", "body"):
                 up = up.parent
@@ -171,47 +187,57 @@ def article(nodes: list[tuple[Element, str, bool]]) -> Element | None:
                 inside[id(up)] = (got[0] + len(t.strip()), up)
     around = [e for _, e in sorted(inside.values(), key=lambda x: -x[0])]
     if not around:
-        node = next(e for e, t, _ in nodes if e.path == best and t.strip())
-        return node
+        return [next(e for e, t, _ in nodes if e.path == best and t.strip())], False
     for wanted in ("article", "main"):
-        for e in around:
-            if e.name == wanted:
-                return e
-    for e in around:
-        if re.search(r"(?:^|[\s_-])(?:article|content|post|entry|story|main)(?:$|[\s_-])", e.label, re.I):
-            return e
-    below = [e for e in around if e.name not in ("", "html", "body")]
-    total = sum(len(t.strip()) for e, t, _ in nodes if e.path == best)
-    wide = [e for e in below if inside[id(e)][0] > 0.5 * total]
+        if some := [e for e in around if e.name == wanted]:
+            return some, True
+    if some := [e for e in around if re.search(r"(?:^|[\s_-])(?:article|content|post|entry|story|main)(?:$|[\s_-])", e.label, re.I)]:
+        return some, True
+    wide = [e for e in around if e.name not in ("", "html", "body") and inside[id(e)][0] > 0.5 * total]
     if wide:  # the widest block: the one whose parent is the body
-        return min(wide, key=lambda e: e.path.count("/"))
-    return next((e for e in around if e.name == "body"), around[0])
+        return [min(wide, key=lambda e: e.path.count("/"))], False
+    return [next((e for e in around if e.name == "body"), around[0])], False
 
 
 def main_text(page: str | None) -> str:
     nodes = read(page or "")
-    if not nodes:
-        return ""
-    holder = article(nodes)
-    if holder is None:
-        return ""
+    weights, content = weigh(nodes)
+    around, marked, good = [], False, 0.0
+    if weights:
+        around, marked = holders(nodes, max(weights, key=weights.get))
+        sizes, points = _sums(nodes, False)
+        good = max(sizes[p] * (1 + points[p]) for p in sizes)
+    sizes, points = _sums(nodes, True)
+    doubtful = {p: sizes[p] * (1 + points[p]) for p in sizes}
+    held = {id(e) for e in around}
     blocks, now = [], []
     member: dict[int, bool] = {}
 
-    def holds(e: Element) -> bool:
-        got = member.get(id(e))
-        if got is None:
-            up = e
-            while up is not None and up is not holder:
-                up = up.parent
-            got = member[id(e)] = up is holder and not e.dead
-        return got
+    def judge(e: Element) -> bool:
+        if e.dead:
+            return False
+        link, block, up, inner = False, e, e, False
+        while block.name in INLINE and block.parent is not None:
+            link = link or block.name == "a"
+            block = block.parent
+        while up is not None and not inner:
+            inner = id(up) in held
+            up = up.parent
+        if e.doubt:
+            # Inline elements go with their block.
+            ratio = max(doubtful.get(block.path, 0.0), 0.0 if link else doubtful.get(e.path, 0.0))
+            if not inner and marked:
+                return False
+            return ratio > 0 and ratio >= good * (0.5 if inner and e.doubt == 1 else 4)
+        return inner or block.path in content or (not link and e.path in content)
 
     for e, t, starts in nodes:
         if starts and now:
             blocks.append("".join(now))
             now = []
-        if holds(e):
+        if id(e) not in member:
+            member[id(e)] = judge(e)
+        if member[id(e)]:
             now.append(t)
     blocks.append("".join(now))
     return " ".join(s for b in blocks if (s := " ".join(b.split())))

@@ -3,7 +3,7 @@
 import random
 import string
 
-from flowlake.llm import secrets
+from flowlake.llm import html_text, secrets
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -28,3 +28,16 @@ def test_short_and_late_keys(spark):
         assert sum(f"random:4:{4 + n}" in x for x in found[40 * i : 40 * i + 40]) >= 34
     assert sum(bool(x) for x in found[240:360]) <= 2
     assert found[360] == f"random:0:{len(late)}"
+
+
+def test_all_content_paths():
+    long, more = "A first paragraph, with points. It goes on, and on.", "Another paragraph, as good. It ends, at last."
+    page = f"<body><div><p>{long} {long}</p></div><div><p>{more} <b>Bold.</b></p></div><div><a href=x>Home</a></div></body>"
+    assert html_text.main_text(page) == f"{long} {long} {more} Bold."
+    page = f"<article><h2>One</h2><p>{long}</p></article><article><h2>Two</h2><p>{more}</p></article><div class=ad>Buy, now.</div>"
+    assert html_text.main_text(page) == f"One {long} Two {more}"
+    # Names are evidence only: a block of high ratio stays, one of low ratio goes.
+    short = "<article>" + "<p>Few words.</p>" * 3
+    assert long in html_text.main_text(f"{short}<div class=notice><p>{long}</p></div><div class=related>More</div></article>")
+    assert "More" not in html_text.main_text(f"{short}<div class=notice><p>{long}</p></div><div class=related>More</div></article>")
+    assert html_text.main_text(f"<div class='side-by-side'><p>{long}</p></div>") == long
