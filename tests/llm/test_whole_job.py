@@ -3,7 +3,7 @@
 import random
 import string
 
-from flowlake.llm import html_text, secrets
+from flowlake.llm import html_text, minhash, secrets
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -41,3 +41,15 @@ def test_all_content_paths():
     assert long in html_text.main_text(f"{short}<div class=notice><p>{long}</p></div><div class=related>More</div></article>")
     assert "More" not in html_text.main_text(f"{short}<div class=notice><p>{long}</p></div><div class=related>More</div></article>")
     assert html_text.main_text(f"<div class='side-by-side'><p>{long}</p></div>") == long
+
+
+def test_rows_without_own_id(spark, data):
+    texts = [r.text for r in spark.read.parquet(f"{data}/documents.parquet").orderBy("doc_id").collect()]
+    a, b, c, d = [t for t in texts if len(set(t.split())) > 60][:4]
+    rows = [(None, a), (None, b), (None, None), (7, c), (7, d), (9, d), (3, d), (None, a), (7, c)]
+    table = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], SCHEMA)
+    kept = sorted(((r.doc_id, r.text) for r in minhash.keep_first(table).collect()), key=str)
+    assert kept == sorted([(None, a), (None, b), (None, None), (7, c), (3, d)], key=str)
+    # Both texts of doc_id 7 link: c to itself, d to 9 and 3.
+    got = sorted(((r.doc_id, r.component_id) for r in minhash.classes(table).collect()), key=str)
+    assert got == sorted([(None, None)] * 4 + [(7, 3)] * 3 + [(9, 3), (3, 3)], key=str)
