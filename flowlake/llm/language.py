@@ -29,8 +29,11 @@ GRAM = 3
 CHUNK = 500_000
 ROWS = 1000
 SEED = 0x5EED
-#: A text under this cosine with every language is rejected by keep_known.
-LEAST = 0.05
+#: keep_known rejects a text under this share of the mean weight of a language's n-grams, less NOISE standard deviations.
+SHARE = 0.5
+NOISE = 1.6
+#: Standard deviation of the weights of a language's n-grams, as a multiple of their mean (1.0 to 1.5 in the given languages).
+WEIGHT_SPREAD = 1.25
 _LETTER = np.zeros(0x110000, dtype=bool)
 
 
@@ -124,7 +127,7 @@ def _chunks(column: list[str | None]) -> Iterator[slice]:
 
 
 def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """One vector per language of each partition."""
+    """One vector per language of each partition, its last element the number of n-grams."""
     sums: dict[str, np.ndarray] = {}
     for b in batches:
         texts, langs = b.column(0).to_pylist(), b.column(1).to_pylist()
@@ -139,8 +142,8 @@ def _learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             got = np.zeros((len(names), SIZE))
             for k in range(0, len(distinct), 8192):
                 got += counts[:, k : k + 8192] @ gram_vectors(distinct[k : k + 8192])
-            for x, v in zip(names, got, strict=True):
-                sums[x] = sums.get(x, 0) + v
+            for x, v, n in zip(names, got, counts.sum(axis=1), strict=True):
+                sums[x] = sums.get(x, 0) + np.append(v, n)
     release()
     if sums:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([v.tolist() for v in sums.values()], pa.list_(pa.float64()))], names=["lang", "v"])
@@ -150,8 +153,8 @@ def held_out(doc_id: F.Column) -> F.Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
-    """Language vectors from all labelled rows given. SIZE numbers of each language reach the driver, no more."""
+def learn(docs: DataFrame) -> dict[str, np.ndarray]:
+    """Language vectors from all labelled rows given, and their numbers of n-grams. SIZE + 1 numbers of each language reach the driver, no more."""
     bound_batches(docs.sparkSession)
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull()).select(F.col("text").cast("string"), F.col("lang").cast("string"))
     parts = rows.mapInArrow(_learn, "lang string, v array<double>")
@@ -159,6 +162,24 @@ def prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
     return {r.lang: np.array([e.x for e in r.v]) for r in sums.orderBy("lang").collect()}
 
 
+def prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
+    """Language vectors from all labelled rows given."""
+    return {x: v[:SIZE] for x, v in learn(docs).items()}
+
+
+def floors(texts: list[str | None], weight: np.ndarray) -> np.ndarray:
+    """Least cosine of each text with its language, whose n-grams have that weight on average.
+
+    A text's n-grams are as many draws as its concentration says (the square of their number over the sum of squared
+    counts), so the cosine grows with the root of it; weights of few n-grams vary, as does the projection to SIZE signs.
+    """
+    _, text, _, often = gram_counts(texts)
+    total = np.bincount(text, weights=often, minlength=len(texts))[: len(texts)]
+    squares = np.bincount(text, weights=often.astype(float) ** 2, minlength=len(texts))[: len(texts)]
+    draws = total / np.sqrt(np.maximum(squares, 1))
+    return SHARE * weight * draws - NOISE * np.sqrt((WEIGHT_SPREAD * weight) ** 2 + 1 / SIZE)
+
+
 def _predict(batches: Iterator[pa.RecordBatch], names: list[str], unit: np.ndarray) -> Iterator[pa.RecordBatch]:
     for b in batches:
         texts = b.column(2).to_pylist()
@@ -183,17 +204,24 @@ def identify(docs: DataFrame, model: dict[str, np.ndarray]) -> DataFrame:
     return rows.mapInArrow(lambda it: _predict(it, names, unit), "doc_id long, held_out boolean, lang_pred string, score double")
 
 
-def keep_known(docs: DataFrame, least: float = LEAST) -> DataFrame:
-    """documents without those that no language fits: no letter at all, or a cosine below least with every prototype."""
-    model = prototypes(docs.where(~held_out(F.col("doc_id"))))
-    names = sorted(model)
-    unit = np.array([model[x] / max(1e-12, np.linalg.norm(model[x])) for x in names]).reshape(-1, SIZE)
+def keep_known(docs: DataFrame) -> DataFrame:
+    """documents without those that no language fits: no letter at all, or a cosine too low for the text's length with the nearest prototype."""
+    learned = learn(docs.where(~held_out(F.col("doc_id"))))
+    names = sorted(learned)
+    unit = np.array([learned[x][:SIZE] / max(1e-12, np.linalg.norm(learned[x][:SIZE])) for x in names]).reshape(-1, SIZE)
+    # Mean weight of a language's n-grams in its unit vector: the norm over the number.
+    weight = {x: float(np.linalg.norm(learned[x][:SIZE]) / np.sqrt(SIZE) / max(1.0, learned[x][SIZE])) for x in names}
 
     def kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             at = b.schema.get_field_index("text")
+            texts = b.column(at).to_pylist()
             fed = pa.RecordBatch.from_arrays([b.column(at), b.column(at), b.column(at)], names=["a", "b", "c"])
-            flags = [(x != "und") and s >= least for p in _predict([fed], names, unit) for x, s in zip(p.column(2).to_pylist(), p.column(3).to_pylist(), strict=True)]
+            flags: list[bool] = []
+            for s, p in zip(_chunks(texts), _predict([fed], names, unit), strict=True):
+                found = p.column(2).to_pylist()
+                least = floors(texts[s], np.array([weight.get(x, 0.0) for x in found]))
+                flags += [x != "und" and score >= f for x, score, f in zip(found, p.column(3).to_pylist(), least, strict=True)]
             yield b.filter(pa.array(flags, pa.bool_()))
         release()
 

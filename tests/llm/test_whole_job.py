@@ -3,7 +3,7 @@
 import random
 import string
 
-from flowlake.llm import html_text, minhash, secrets
+from flowlake.llm import html_text, language, minhash, secrets
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -53,3 +53,19 @@ def test_rows_without_own_id(spark, data):
     # Both texts of doc_id 7 link: c to itself, d to 9 and 3.
     got = sorted(((r.doc_id, r.component_id) for r in minhash.classes(table).collect()), key=str)
     assert got == sorted([(None, None)] * 4 + [(7, 3)] * 3 + [(9, 3), (3, 3)], key=str)
+
+
+def test_junk_and_unlearned_languages_go(spark):
+    data = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    rng = random.Random(2)
+    junk = ["".join(rng.choice(string.ascii_lowercase + " ") for _ in range(n)) for n in (100, 400, 4000)]
+    polish = "Wczoraj wieczorem poszliśmy na spacer wzdłuż rzeki, żeby zobaczyć, jak zachodzi słońce nad starym miastem i mostem."
+    finnish = "Eilen illalla kävelimme joen rantaa pitkin katsomaan, kuinka aurinko laskee vanhan kaupungin ja sillan taakse."
+    code = "for (int i = 0; i < n; ++i) { if (buf[i] == NULL) return -1; memcpy(dst + i, src, sizeof(struct row)); printf(fmt, argv[i]); }"
+    clean = ["Von.", "Osrañ.", "That it.", "Des enberge die enver.", "Of anntre erthnd, thlyre to the."]
+    base = [*junk, polish, finnish, code, *clean, None, "123 !!"]
+    table = docs(spark, base).withColumn("doc_id", language.F.col("doc_id") - 1000).withColumn("lang", language.F.lit(None).cast("string"))
+    kept = {r.text for r in language.keep_known(data.union(table)).where("doc_id < 0").collect()}
+    assert kept == set(clean)
+    left = language.keep_known(data.union(table)).where("doc_id >= 0").count()
+    assert left >= 0.995 * data.where("text rlike '[A-Za-z]'").count()
