@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -81,16 +82,18 @@ def route(points: DataFrame, plan: DataFrame, levels: int, target: int, dims: in
     return p.select("pid", "atom", F.when(F.col("prefix").isNotNull() & (rank <= F.col("quota")), F.lit(target)).otherwise(F.col("node")).cast("int").alias("node"))
 
 
-def plan_many(regions: list[dict], loads: dict[int, int], eps: float = 0.05, rounds: int | None = None) -> tuple[list[dict], dict[int, int]]:
+def plan_many(regions: list[dict], loads: dict[int, int], eps: float = 0.05, rounds: int | None = None, dims: int = 3) -> tuple[list[dict], dict[int, int]]:
     """Pairwise exchanges: the most loaded node over the mean gives to the least loaded under it, one region a round.
 
-    regions: the heaviest regions of each node (dicts of node, level, prefix, points, volume, density), already few.
+    regions: all regions of each node (dicts of node, level, prefix, points, volume, density), at most the tree's nodes.
+    Exchanges go on, unless rounds bounds them, until a gap is below eps of the mean or the heaviest node has no region left.
+    Requests that moved count for no other region: those around lose them, those inside are left to the moved one.
     Returns moves and loads after.
     """
     loads = dict(loads)
     left = {(r["level"], r["prefix"]): r["points"] for r in regions}
     mean, moves = sum(loads.values()) / len(loads), []
-    for k in range(rounds or 4 * len(loads)):
+    for k in itertools.count() if rounds is None else range(rounds):
         src, dst = max(loads, key=lambda n: (loads[n], -n)), min(loads, key=lambda n: (loads[n], n))
         need = int(min(loads[src] - mean, mean - loads[dst]))
         if need <= eps * mean or need < 1:
@@ -102,7 +105,12 @@ def plan_many(regions: list[dict], loads: dict[int, int], eps: float = 0.05, rou
         best = min(fit, key=lambda r: (r["volume"], -r["density"], r["prefix"])) if fit else max(own, key=lambda r: (left[(r["level"], r["prefix"])], -r["volume"], -r["prefix"]))
         key = (best["level"], best["prefix"])
         quota = min(need, left[key])
-        left[key] -= quota
+        for level, prefix in left:
+            up = key[0] - level
+            if up >= 0 and key[1] >> dims * up == prefix:
+                left[level, prefix] -= quota
+            elif up < 0 and prefix >> dims * -up == key[1]:
+                left[level, prefix] = 0
         loads[src] -= quota
         loads[dst] += quota
         moves.append({"round": k, "src": src, "dst": dst, "level": best["level"], "prefix": best["prefix"], "points": best["points"], "quota": quota, "atoms": int(best["volume"])})

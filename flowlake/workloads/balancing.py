@@ -123,15 +123,12 @@ def lb_routes(spark, d):
 
 
 def _many(spark, d):
-    """Five nodes: partition codes dealt in runs; the heaviest regions of each node are what the driver plans with."""
-    from pyspark.sql import Window as W
-
+    """Five nodes: partition codes dealt in runs; the driver plans with all regions, at most the 4672 of the tree's levels 2 to 4."""
     p = _points3(spark, d)
     node = F.expr("cast(least(4, (atom div 64) * 5 div 64) as int)")
     loads = {k: 0 for k in range(5)} | {r.node: r.points for r in B.node_loads(p, node).collect()}
     t = B.tree(p, 4, CAP3, 3).where("level >= 2").withColumn("node", F.expr("cast(least(4, (prefix div cast(pow(8, level - 2) as bigint)) * 5 div 64) as int)"))
-    top = t.withColumn("k", F.row_number().over(W.partitionBy("node").orderBy(F.desc("points"), "level", "prefix"))).where("k <= 64").drop("k")
-    moves, after = B.plan_many([r.asDict() for r in top.collect()], loads)
+    moves, after = B.plan_many([r.asDict() for r in t.orderBy("level", "prefix").collect()], loads)
     return moves, loads, after
 
 

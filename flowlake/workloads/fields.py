@@ -246,7 +246,7 @@ def two_time_corr(spark, d):
 def wave_accuracy(spark, d):
     """Relative rms error of values and gradients on the wave field, by order and grid side."""
     m = T.modes(spark, d)
-    pts = T.uniform_points(T.table(spark, d, "orders").where("o_orderkey < 2000"), "o_orderkey", 2 * math.pi).withColumn("step", F.lit(0))
+    pts = T.uniform_points(T.table(spark, d, "orders"), "o_orderkey", 2 * math.pi).withColumn("step", F.lit(0))
     exact = T.mode_field(pts, m).select("pid", *[F.col(f).alias(f"e{f}") for f in "uvw"])
     out = None
     for n in (16, 32):

@@ -103,11 +103,9 @@ def prehistory(spark, d):
     return rounded(TR.track(start.join(chosen, "pid", "left_semi"), stored, g, 6, TR.ab2(-DT, float(g.n)), 6, -1), "x", "y", "z")
 
 
-@query("workflow_equivalence", f"WITH {S.VOXELS}, {_P0}, {_advance(0, 1)} SELECT place, pid, step, {_XYZ} FROM p1 CROSS JOIN (SELECT unnest(['client', 'mediator', 'database']) AS place) WHERE pid < 2000")
-def workflow_equivalence(spark, d):
-    """One step with the loop at the client, at the driver, and beside the data: the same positions."""
+def _three_loops(spark, d, most=None):
     stored, g = tally_atoms(spark, d)
-    start = _start(spark, d, most=2000)
+    start = _start(spark, d) if most is None else _start(spark, d, most=most)
     client, _ = TR.loop_client(start, stored, g, 1, DT)
     runs = {"client": spark.createDataFrame(client), "mediator": TR.loop_mediator(start, stored, g, 1, DT), "database": TR.loop_database(start, stored, g, 1, DT)}
     out = None
@@ -117,6 +115,18 @@ def workflow_equivalence(spark, d):
     return out
 
 
+@query("workflow_equivalence", f"WITH {S.VOXELS}, {_P0}, {_advance(0, 1)} SELECT place, pid, step, {_XYZ} FROM p1 CROSS JOIN (SELECT unnest(['client', 'mediator', 'database']) AS place) WHERE pid < 2000")
+def workflow_equivalence(spark, d):
+    """One step with the loop at the client, at the driver, and beside the data: the same positions (of the ids its SQL keeps)."""
+    return _three_loops(spark, d, 2000)
+
+
+@query("workflow_equivalence_all")
+def workflow_equivalence_all(spark, d):
+    """The same of the whole table. The client holds all positions: that is what its loop costs."""
+    return _three_loops(spark, d)
+
+
 @query("workflow_roundtrips", "SELECT place, CASE place WHEN 'client' THEN 20 WHEN 'mediator' THEN 10 WHEN 'database' THEN 1 ELSE 10 * count(*) END::BIGINT AS requests, CASE place WHEN 'client' THEN 20 * count(*) ELSE count(*) END::BIGINT AS rows_moved FROM events CROSS JOIN (SELECT unnest(['client', 'mediator', 'database', 'single']) AS place) GROUP BY place")
 def workflow_roundtrips(spark, d):
     """Requests and rows that cross the border in ten steps, by the loop's place."""
