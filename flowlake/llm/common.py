@@ -22,15 +22,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage through the shared checkpoint folder, so that a lost executor costs a re-read only.
-
-    The folder is the session's spark.checkpoint.dir; only where that is unset (tests, one machine)
-    a local one is made.
-    """
-    sc = df.sparkSession.sparkContext
+def session_dir(spark: SparkSession) -> str:
+    """The checkpoint folder: the session's spark.checkpoint.dir; only on one machine, where that is unset (tests), a local one."""
+    sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="flowlake-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="flowlake-"))
+    return sc.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Cut the lineage through the shared checkpoint folder, so that a lost executor costs a re-read only."""
+    session_dir(df.sparkSession)
     return df.checkpoint()
 
 
@@ -78,13 +83,17 @@ def mix(h: np.ndarray) -> np.ndarray:
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if "up" not in _POWERS or len(_POWERS["up"]) < n:
-        size = 1 << max(16, n.bit_length())
-        for key, base in (("up", _R), ("down", _RINV)):
-            p = np.full(size, U(base), dtype=U)
-            p[0] = U(1)
-            _POWERS[key] = np.multiply.accumulate(p)
-    return _POWERS["up"], _POWERS["down"]
+    """Powers of R and of its inverse; tables longer than a block (of a longer word) aren't kept."""
+    if "up" in _POWERS and len(_POWERS["up"]) >= n:
+        return _POWERS["up"], _POWERS["down"]
+    made = {}
+    for key, base in (("up", _R), ("down", _RINV)):
+        p = np.full(max(n, 1 << 16), U(base), dtype=U)
+        p[0] = U(1)
+        made[key] = np.multiply.accumulate(p)
+    if n <= HASH_BLOCK + (HASH_BLOCK >> 4):
+        _POWERS.update(made)
+    return made["up"], made["down"]
 
 
 def classes(separators: bytes) -> np.ndarray:
@@ -102,12 +111,31 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
+#: Bytes of a text that are hashed at a time; the tables of powers stay a little longer than that.
+HASH_BLOCK = 1 << 20
+
+
 def hashed_words(raw: bytes, word_bytes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts, ends and 64-bit hashes of the words of a UTF-8 text; A-Z count as a-z.
 
-    A prefix sum of byte * R**i modulo 2**64 gives every word's polynomial hash at once.
+    Long texts go in blocks that end between words.
     """
-    b = LOWER[np.frombuffer(raw, dtype=np.uint8)]
+    whole = np.frombuffer(raw, dtype=np.uint8)
+    parts, at = [], 0
+    while at < len(whole) or not parts:
+        to = min(len(whole), at + HASH_BLOCK)
+        while to < len(whole) and word_bytes[whole[to]]:
+            gap = np.flatnonzero(~word_bytes[whole[to : to + 4096]])
+            to = to + int(gap[0]) if len(gap) else min(len(whole), to + 4096)
+        start, end, h = _hashed(whole[at:to], word_bytes)
+        parts.append((start + at, end + at, h))
+        at = max(to, 1)
+    return parts[0] if len(parts) == 1 else tuple(np.concatenate(x) for x in zip(*parts, strict=True))
+
+
+def _hashed(part: np.ndarray, word_bytes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A prefix sum of byte * R**i modulo 2**64 gives every word's polynomial hash at once."""
+    b = LOWER[part]
     flags = np.empty(len(b) + 2, dtype=np.int8)
     flags[0] = flags[-1] = 0
     flags[1:-1] = word_bytes[b]
@@ -143,11 +171,3 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         small = large.join(least.hint("merge"), "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.*")
         now = cut(small.where("a <> b").distinct())
     return now.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(now.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct())
-
-
-def session_dir(spark: SparkSession) -> str:
-    """The shared checkpoint folder, set as cut() sets it."""
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="flowlake-"))
-    return sc.getCheckpointDir()
