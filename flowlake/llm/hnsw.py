@@ -3,12 +3,13 @@
 Equal vectors stand for one another. The different ones are dealt by hash into shards; each shard builds a hierarchy of
 small-world graphs (neighbours chosen for diversity, so that tight clusters stay reachable). Every vector, in slices,
 is a query to every shard. A query's beam is widened while its last place is still near the bound, and a slice's beams
-are widened until an audit against all vectors of the shard finds every link of its sample. Links are checked by
-cosine in double precision; each slice hands on counts and a spanning forest of its links, never the links of a group,
+are widened until an audit against all vectors of the shard finds every link of its sample; a slice whose beams of the
+whole shard still fail is answered by exact products, block by block. Links are checked by cosine in double precision,
+vectors being scaled by their largest component first, so that no size of numbers overflows; each slice hands on counts and a spanning forest of its links, never the links of a group,
 and the forests are joined into components.
 
 Vectors that are null, zero, or hold null or non-finite components link with nothing (0 links, own component), likewise
-vectors of another length than the most common one. Rows of one vec_id are answered each. Extra columns are left out.
+vectors of another length than the most common one. A shard's index is sent once for SLICE queries, about as many bytes as they are. Rows of one vec_id are answered each. Extra columns are left out.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ LEAST = 0.9
 #: Shards, at least; rows of one, at most; queries of a slice.
 SHARDS = 12
 SHARD_ROWS = 50_000
-SLICE = 4096
+SLICE = 32_768
 DEGREE = 12
 MOST_DEGREE = 24
 BEAM_BUILD = 32
@@ -227,8 +228,10 @@ class Graph:
                     if now < len(self.v):
                         wider.append(rows[sims[:, -1] >= least - MARGIN])
                 todo, now = (np.concatenate(wider) if wider else np.empty(0, dtype=int)), min(4 * now, len(self.v))
-            if beam >= len(self.v) or self._audit(asked32, out, least):
+            if self._audit(asked32, out, least):
                 return out
+            if beam >= len(self.v):
+                return self._exact(asked32, least)
             beam = min(2 * beam, len(self.v))
 
     def _start(self, asked: np.ndarray) -> np.ndarray:
@@ -241,12 +244,16 @@ class Graph:
             self.layers.append(fine)
 
     def _audit(self, asked: np.ndarray, out: list[np.ndarray], least: float) -> bool:
+        """Whether a sample of the queries, half of it of queries with links, has all its links, those at the bound too."""
         rng = np.random.default_rng(len(asked))
         linked = np.array([i for i, x in enumerate(out) if len(x) > 1], dtype=int)
         sample = np.unique(np.concatenate([rng.permutation(len(asked))[:AUDIT], rng.permutation(linked)[:AUDIT]]).astype(int))
-        exact = asked[sample] @ self.v.T >= least + 1e-4
+        exact = asked[sample] @ self.v.T >= least - 5e-5  # single precision: half of what the beams leave to the check
         return all(set(np.flatnonzero(e)) <= set(out[i].tolist()) for i, e in zip(sample, exact, strict=True))
 
+    def _exact(self, asked: np.ndarray, least: float) -> list[np.ndarray]:
+        return [np.flatnonzero(row) for at in range(0, len(asked), BATCH) for row in asked[at : at + BATCH] @ self.v.T >= least - 1e-4]
+
 
 def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Vertices of edges (a, b), each with one representative of its tree."""
@@ -266,14 +273,19 @@ def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         label = new
 
 
+def _unit(v: np.ndarray) -> np.ndarray:
+    v = v / np.abs(v).max(axis=1, keepdims=True)
+    return v / np.linalg.norm(v, axis=1, keepdims=True)
+
+
 def _pack(pdf: pd.DataFrame) -> pd.DataFrame:
     import pickle
 
     pdf = pdf.sort_values("rep")
     v = np.stack(pdf["v"].to_numpy()).astype(np.float64)
-    unit = v / np.linalg.norm(v, axis=1, keepdims=True)
-    graph = Graph(unit)
-    blob = pickle.dumps((pdf["rep"].to_numpy(), pdf["n"].to_numpy(), v, [(a, b.astype(np.int32)) for a, b in graph.layers]), protocol=5)
+    graph = Graph(_unit(v))
+    single = v.astype(np.float32)
+    blob = pickle.dumps((pdf["rep"].to_numpy(), pdf["n"].to_numpy(), single if (single == v).all() else v, [(a, b.astype(np.int32)) for a, b in graph.layers]), protocol=5)
     return pd.DataFrame({"shard": [int(pdf["shard"].iloc[0])], "blob": [blob]})
 
 
@@ -285,19 +297,18 @@ def _ask(index: pd.DataFrame, asked: pd.DataFrame, least: float) -> pd.DataFrame
         return empty
     rep, n, v, layers = pickle.loads(index["blob"].iloc[0])
     graph = Graph.__new__(Graph)
-    norm = np.linalg.norm(v, axis=1)
-    graph.v = (v / norm[:, None]).astype(np.float32)
+    v = _unit(v.astype(np.float64))
+    graph.v = v.astype(np.float32)
     graph.layers = layers
-    q = np.stack(asked["v"].to_numpy()).astype(np.float64)
-    q_norm = np.linalg.norm(q, axis=1)
+    q = _unit(np.stack(asked["v"].to_numpy()).astype(np.float64))
     q_rep = asked["rep"].to_numpy()
-    found = graph.within(q / q_norm[:, None], least)
+    found = graph.within(q, least)
     at = np.repeat(np.arange(len(q)), [len(x) for x in found])
     to = np.concatenate(found).astype(int) if len(found) else np.empty(0, dtype=int)
     good = np.zeros(len(at), dtype=bool)
     for k in range(0, len(at), 100_000):
         i, j = at[k : k + 100_000], to[k : k + 100_000]
-        good[k : k + 100_000] = (np.einsum("kd,kd->k", q[i], v[j]) / (q_norm[i] * norm[j]) >= least) & (q_rep[i] != rep[j])
+        good[k : k + 100_000] = (np.einsum("kd,kd->k", q[i], v[j]) >= least) & (q_rep[i] != rep[j])
     at, to = at[good], to[good]
     if not len(at):
         return empty
