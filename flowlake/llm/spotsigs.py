@@ -29,6 +29,8 @@ ANCHORS = (
 CHAIN = 2
 #: Mean number of documents in a block of neighbouring ids.
 BLOCK_DOCS = 256
+#: Stretches of ids of about as many documents each; blocks are of equal width within one.
+STRETCHES = 512
 
 
 def words(text: Column) -> Column:
@@ -66,33 +68,56 @@ def printed(sigs: str) -> Column:
     return F.array_join(F.transform(F.col(sigs), lambda h: F.lower(F.hex(h))), ",")
 
 
+def blocked(docs: DataFrame) -> DataFrame:
+    """docs with _stretch and _block, both ascending with doc_id (null: -1): stretches by quantiles, blocks of equal width in each.
+
+    All steps are monotone in doc_id, also in double precision, so any 64-bit ids do.
+    """
+    marks = [k / STRETCHES for k in range(STRETCHES)]
+    stats = docs.agg(F.percentile_approx("doc_id", marks, 20_000).alias("q"), F.max("doc_id").alias("hi"), F.count("doc_id").alias("n")).first()
+    lows = sorted(set(stats.q or [0]))
+    highs = [*lows[1:], (stats.hi or 0) + 1]
+    per = max(1, stats.n // BLOCK_DOCS // len(lows))
+    widths = [max(1.0, (float(h) - float(lo)) / per) for lo, h in zip(lows, highs, strict=True)]
+    # The stretch of an id by two short searches.
+    step = 24
+    heads = F.array(*[F.lit(x) for x in lows[::step]])
+    inner = F.array(*[F.array(*[F.lit(x) for x in lows[k : k + step]]) for k in range(0, len(lows), step)])
+    longs = lambda a: a.cast("array<long>")
+    group = F.greatest(F.lit(0), F.size(F.filter(longs(heads), lambda x: x <= F.col("doc_id"))) - 1)
+    docs = docs.withColumn("_g", group)
+    at = F.greatest(F.lit(0), F.size(F.filter(F.get(inner.cast("array<array<long>>"), F.col("_g")), lambda x: x <= F.col("doc_id"))) - 1)
+    docs = docs.withColumn("_stretch", F.when(F.col("doc_id").isNull(), -1).otherwise(F.col("_g") * step + at)).drop("_g")
+    table_of = lambda values: F.get(F.array(*[F.lit(float(v)) for v in values]), F.col("_stretch"))
+    inside = F.floor((F.col("doc_id").cast("double") - table_of(lows)) / table_of(widths))
+    inside = F.least(F.lit(float(per)), F.greatest(F.lit(0.0), inside.cast("double"))).cast("long")
+    return docs.withColumn("_block", F.when(F.col("_stretch") < 0, F.lit(-1).cast("long")).otherwise(F.col("_stretch") * F.lit(1 << 40) + inside))
+
+
 def with_next(docs: DataFrame) -> DataFrame:
     """docs (doc_id, text) with the signatures sigs, and _next: text and signatures of the next row by descending doc_id.
 
     After the last row comes the first; rows of one doc_id stand by text. Rows are dealt into blocks of neighbouring
     ids, so that a window sees one block only. The last row of a block takes the first row of the next block that has
-    any: those heads, one row of a block, are found through blocks of blocks and joined where the window gives none.
+    any: those heads, one row of a block, are found within stretches and joined where the window gives none.
     """
-    stats = docs.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count(F.lit(1)).alias("n")).first()
-    lo, hi, n = stats.lo or 0, stats.hi or 0, stats.n
-    width = max(1, (hi - lo + 1) * BLOCK_DOCS // max(1, n))
-    docs = docs.withColumn("_block", F.coalesce(F.expr(f"(doc_id - {lo}L) div {width}L"), F.lit(-1).cast("long")))
-
-    tops = docs.groupBy("_block").agg(F.max("doc_id").alias("_top"))
-    heads = docs.join(tops, "_block").where(F.col("doc_id").eqNullSafe(F.col("_top"))).groupBy("_block").agg(F.min("text").alias("text"))
-    heads = cut(add_signatures(heads, "text", "sigs").select("_block", F.struct("text", "sigs").alias("_first"), F.expr("_block div 4096").alias("_super")))
-    over = W.orderBy(F.desc("_super"))  # one row for 4096 blocks
-    supers = heads.groupBy("_super").agg(F.max("_block").alias("_top"))
-    supers = supers.select("_super", F.coalesce(F.lead("_top").over(over), F.max("_top").over(W.partitionBy())).alias("_after_super"))
-    inside = W.partitionBy("_super").orderBy(F.desc("_block"))
-    chain = heads.select("_block", "_super", F.lead("_block").over(inside).alias("_after")).join(supers, "_super").select("_block", F.coalesce("_after", "_after_super").alias("_after"))
+    docs = blocked(docs)
+    # The first row of a block: of the largest doc_id (the complement turns the order round), then by text.
+    first = F.min(F.struct(F.bitwise_not("doc_id").alias("o"), "text")).getField("text")
+    heads = docs.groupBy("_block").agg(F.min("_stretch").alias("_stretch"), first.alias("text"))
+    heads = cut(add_signatures(heads, "text", "sigs").select("_block", "_stretch", F.struct("text", "sigs").alias("_first")))
+    over = W.orderBy(F.desc("_stretch"))  # STRETCHES rows and one
+    ends = heads.groupBy("_stretch").agg(F.max("_block").alias("_top"))
+    ends = ends.select("_stretch", F.coalesce(F.lead("_top").over(over), F.max("_top").over(W.partitionBy())).alias("_after_stretch"))
+    inside = W.partitionBy("_stretch").orderBy(F.desc("_block"))
+    chain = heads.select("_block", "_stretch", F.lead("_block").over(inside).alias("_after")).join(ends, "_stretch").select("_block", F.coalesce("_after", "_after_stretch").alias("_after"))
     follow = chain.join(heads.select(F.col("_block").alias("_after"), "_first"), "_after").select(F.col("_block").alias("_of"), "_first")
 
     rows = add_signatures(docs.repartition("_block"), "text", "sigs")
     w = W.partitionBy("_block").orderBy(F.desc_nulls_last("doc_id"), F.asc("text"))
     rows = rows.withColumn("_next", F.lead(F.struct("text", "sigs")).over(w))
     rows = rows.join(follow, F.col("_next").isNull() & (F.col("_block") == F.col("_of")), "left")
-    return rows.withColumn("_next", F.coalesce("_next", "_first")).drop("_block", "_of", "_first")
+    return rows.withColumn("_next", F.coalesce("_next", "_first")).drop("_block", "_stretch", "_of", "_first")
 
 
 def edited(docs: DataFrame) -> DataFrame:
