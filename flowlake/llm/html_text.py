@@ -49,11 +49,13 @@ SPREAD = 1
 
 
 class Element:
-    __slots__ = ("name", "path", "dead", "doubt", "parent", "label")
+    __slots__ = ("name", "path", "dead", "doubt", "parent", "label", "depth")
 
-    def __init__(self, name: str, parent: Element | None, label: str, dead: bool, doubt: int = 0):
+    def __init__(self, name: str, parent: Element | None, label: str, dead: bool, doubt: int, paths: dict[tuple[int, str, str], int]):
         self.name, self.parent, self.label = name, parent, label
-        self.path = f"{parent.path}/{name}{'.' + label if label else ''}" if parent else name
+        # A path is a number for its parent's path with a step more, so that deep pages cost no longer names.
+        self.path = paths.setdefault((parent.path if parent else -1, name, label), len(paths))
+        self.depth = parent.depth + 1 if parent else 0
         self.dead = dead or (parent is not None and parent.dead)
         # 1 or 2 below a name that marks what is no content.
         self.doubt = max(doubt, parent.doubt) if parent else doubt
@@ -61,7 +63,8 @@ class Element:
 
 def read(page: str) -> list[tuple[Element, str, bool]]:
     """Text nodes in page order: element, decoded text, and whether a block ends before it."""
-    root = Element("", None, "", False)
+    paths: dict[tuple[int, str, str], int] = {}
+    root = Element("", None, "", False, 0, paths)
     stack, out, at, broken = [root], [], 0, True
     n = len(page)
 
@@ -130,15 +133,15 @@ def read(page: str) -> list[tuple[Element, str, bool]]:
             at = end.end() if end else n
             broken = broken or name not in INLINE
             continue
-        stack.append(Element(name, stack[-1], label, dead, doubt))
+        stack.append(Element(name, stack[-1], label, dead, doubt, paths))
     return out
 
 
-def _sums(nodes: list[tuple[Element, str, bool]], doubtful: bool) -> tuple[dict[str, float], dict[str, float]]:
+def _sums(nodes: list[tuple[Element, str, bool]], doubtful: bool) -> tuple[dict[int, float], dict[int, float]]:
     """Text length of each path, and its ratios fused without smoothing."""
-    length: dict[str, float] = {}
-    marks: dict[str, float] = {}
-    count: dict[str, int] = {}
+    length: dict[int, float] = {}
+    marks: dict[int, float] = {}
+    count: dict[int, int] = {}
     for e, t, _ in nodes:
         if not e.dead and bool(e.doubt) == doubtful and (s := len(t.strip())):
             length[e.path] = length.get(e.path, 0) + s
@@ -147,13 +150,13 @@ def _sums(nodes: list[tuple[Element, str, bool]], doubtful: bool) -> tuple[dict[
     return {p: length[p] / count[p] for p in length}, {p: marks[p] / count[p] for p in length}
 
 
-def weigh(nodes: list[tuple[Element, str, bool]]) -> tuple[dict[str, float], set[str]]:
+def weigh(nodes: list[tuple[Element, str, bool]]) -> tuple[dict[int, float], set[int]]:
     """Weights (fused, smoothed ratios times length) of all paths without doubt, and those paths over the threshold (the ratios' spread)."""
     sizes, points = _sums(nodes, False)
     paths = list(sizes)
     if not paths:
         return {}, set()
-    total: dict[str, int] = {}
+    total: dict[int, int] = {}
     for e, t, _ in nodes:
         if e.path in sizes:
             total[e.path] = total.get(e.path, 0) + len(t.strip())
@@ -173,7 +176,7 @@ def weigh(nodes: list[tuple[Element, str, bool]]) -> tuple[dict[str, float], set
     return {p: f * total[p] for p, f in zip(paths, fused, strict=True)}, {p for p, f in zip(paths, fused, strict=True) if f >= least}
 
 
-def holders(nodes: list[tuple[Element, str, bool]], best: str) -> tuple[list[Element], bool]:
+def holders(nodes: list[tuple[Element, str, bool]], best: int) -> tuple[list[Element], bool]:
     """The elements around the text of the best path, and whether their names mark them."""
     inside: dict[int, tuple[float, Element]] = {}
     total = 0
@@ -195,7 +198,7 @@ def holders(nodes: list[tuple[Element, str, bool]], best: str) -> tuple[list[Ele
         return some, True
     wide = [e for e in around if e.name not in ("", "html", "body") and inside[id(e)][0] > 0.5 * total]
     if wide:  # the widest block: the one whose parent is the body
-        return [min(wide, key=lambda e: e.path.count("/"))], False
+        return [min(wide, key=lambda e: e.depth)], False
     return [next((e for e in around if e.name == "body"), around[0])], False
 
 
@@ -212,17 +215,25 @@ def main_text(page: str | None) -> str:
     held = {id(e) for e in around}
     blocks, now = [], []
     member: dict[int, bool] = {}
+    within: dict[int, bool] = {}
+
+    def held_by(e: Element) -> bool:
+        """Whether e or an element around it is held; what is found out holds for all on the way."""
+        way, up = [], e
+        while up is not None and id(up) not in within and id(up) not in held:
+            way.append(id(up))
+            up = up.parent
+        found = up is not None and (id(up) in held or within[id(up)])
+        within.update(dict.fromkeys(way, found))
+        return found
 
     def judge(e: Element) -> bool:
         if e.dead:
             return False
-        link, block, up, inner = False, e, e, False
+        link, block, inner = False, e, held_by(e)
         while block.name in INLINE and block.parent is not None:
             link = link or block.name == "a"
             block = block.parent
-        while up is not None and not inner:
-            inner = id(up) in held
-            up = up.parent
         if e.doubt:
             # Inline elements go with their block.
             ratio = max(doubtful.get(block.path, 0.0), 0.0 if link else doubtful.get(e.path, 0.0))

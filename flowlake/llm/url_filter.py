@@ -55,7 +55,8 @@ def build(rules: list[tuple[str, str]], folder: str) -> str:
     ends = np.cumsum([0, *map(len, raw)]).astype(np.int64)
     block = np.array([v == "block" for _, _, v in by_key], dtype=np.uint8)
     lengths = np.array(sorted({len(r.partition("/")[2]) for _, r, _ in by_key}), dtype=np.int64)
-    head = np.array([len(keys), len(lengths)], dtype=np.int64)
+    labels = max((r.partition("/")[0].count(".") + 1 for _, r, _ in by_key), default=1)
+    head = np.array([len(keys), len(lengths), labels], dtype=np.int64)
     body = b"".join([head.tobytes(), keys.tobytes(), ends.tobytes(), lengths.tobytes(), block.tobytes(), *raw])
     np.save(name, np.frombuffer(body, dtype=np.uint8))
     return name
@@ -66,8 +67,8 @@ class Digests:
 
     def __init__(self, path: str):
         m = np.load(path, mmap_mode="r")
-        n, n_len = m[:16].view(np.int64)
-        at = 16
+        n, n_len, self.labels = m[:24].view(np.int64).tolist()
+        at = 24
         self.keys = m[at : at + 8 * n].view(np.uint64)
         at += 8 * n
         self.ends = m[at : at + 8 * (n + 1)].view(np.int64)
@@ -81,8 +82,9 @@ class Digests:
         """Longest first."""
         if not host or not path.startswith("/"):
             return []
-        labels = host.split(".")
-        tails = [".".join(labels[k:]) for k in range(len(labels))]
+        # No more of a long host than the rule of most labels has.
+        labels = host.rsplit(".", self.labels)
+        tails = [".".join(labels[k:]) for k in range(len(labels) > self.labels, len(labels))]
         out = {f"{t}{path[: n + 1]}" for t in tails for n in self.lengths if n < len(path)}
         return sorted(out, key=lambda r: (-len(r), r))
 
