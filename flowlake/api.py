@@ -11,11 +11,27 @@ from .operators import interpolate as I
 from .operators import stats, tracking
 from .plans.grid import GridSpec
 
-FUNCTIONS = ("get_values", "get_velocity", "get_velocity_gradient", "get_pressure", "run_tracking", "run_rq_pdf")
-
 
 def catalog(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame([(n,) for n in sorted(FUNCTIONS)], "name string")
+    """Names of this module's calls: what it defines that begins with get_ or run_."""
+    names = sorted(n for n, f in globals().items() if n.startswith(("get_", "run_")) and callable(f))
+    return spark.createDataFrame([(n,) for n in names], "name string")
+
+
+def route_one(g: GridSpec, step: int, place: tuple[float, float, float], nodes: int) -> int:
+    """The node that holds a place at a step, worked out without a directory's look-up; the same key places atoms."""
+    size = float(g.extent or g.n)
+    cells = [int((c % size) / g.h) // (g.partition or g.n) for c in place]
+    bits = range((g.n // (g.partition or g.n)).bit_length() - 1)
+    prefix = sum(((c >> b) & 1) << (3 * b + 2 - k) for k, c in enumerate(cells) for b in bits)
+    return (step // g.span * (g.n // (g.partition or g.n)) ** 3 + prefix) % nodes
+
+
+def publish(spark: SparkSession, atoms: DataFrame, g: GridSpec, points: DataFrame, step: int, order: int) -> None:
+    """Views for SQL users: flow_velocity, flow_pressure and flow_gradient at points (pid, x, y, z) of a step."""
+    get_velocity(atoms, g, step, order, points).createOrReplaceTempView("flow_velocity")
+    get_pressure(atoms, g, step, order, points).createOrReplaceTempView("flow_pressure")
+    get_velocity_gradient(atoms, g, step, order, points).createOrReplaceTempView("flow_gradient")
 
 
 def _at(points: DataFrame, step: int) -> DataFrame:

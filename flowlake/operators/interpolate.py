@@ -16,14 +16,16 @@ from ..plans.lineage import cut
 
 #: Points joined to one copy of an atom; an atom that is asked for more often is joined more than once.
 CHUNK = 20_000
+#: A batch of at most so many points is sent to the atoms (about 64 bytes each); larger ones are joined by exchange.
+BROADCAST_POINTS = 200_000
 GRADIENT = [f"a{i}{j}" for i in (1, 2, 3) for j in (1, 2, 3)]
 
 
 def _eval(batches: Iterator[pa.RecordBatch], g: GridSpec, order: int, what: str) -> Iterator[pa.RecordBatch]:
     """Rows of (step, pts, fields): an atom with the points that ask for it."""
-    for batch in batches:
+    for batch in (b.slice(i, 16) for b in batches for i in range(0, b.num_rows, 16)):  # few atoms at a time: arrays are large
         steps, pts = batch.column("step").to_numpy(zero_copy_only=False), batch.column("pts")
-        flat, ends = pts.flatten(), pts.offsets.to_numpy() - pts.offsets[0].as_py()
+        flat, ends = pts.flatten(), np.concatenate([[0], np.cumsum(np.diff(pts.offsets.to_numpy()))])
         cols = {c: flat.field(c).to_numpy(zero_copy_only=False) for c in ("pid", "ix", "iy", "iz", "fx", "fy", "fz")}
         cubes = {f: batch.column(f).flatten().to_numpy(zero_copy_only=False).reshape((-1,) + (g.side,) * 3) for f in ("uvwp" if what == "value" else "uvw")}
         for k, step in enumerate(steps):
@@ -53,7 +55,9 @@ def _eval(batches: Iterator[pa.RecordBatch], g: GridSpec, order: int, what: str)
 def _beside(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int, what: str, columns: list[str]) -> DataFrame:
     """Points grouped by atom (in chunks) meet each atom once; the kernel runs where the atom is.
 
-    Located points are stored once: they are read twice, and their address expressions stay out of later plans."""
+    A batch of up to BROADCAST_POINTS goes to the atoms, which then aren't moved. Located points are stored once: they
+    are read more than once, and their address expressions stay out of later plans. A point whose step isn't stored, or
+    without a position, gets nulls."""
     if not kernel_fits(order, g):
         raise ValueError(f"order {order} needs a border of {order // 2}; use the stencil join")
     p = cut(locate(points, g)).withColumn("chunk", F.pmod(F.xxhash64("pid"), F.lit(1 << 20)))
@@ -61,8 +65,11 @@ def _beside(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int, what:
     p = p.join(load, ["step", "atom"]).withColumn("chunk", F.col("chunk") % F.col("chunks"))
     grouped = p.groupBy("step", "atom", "chunk").agg(F.collect_list(F.struct("pid", "ix", "iy", "iz", "fx", "fy", "fz")).alias("pts"))
     fields = "uvwp" if what == "value" else "uvw"
-    joined = grouped.join(atoms.select("step", "atom", *fields), ["step", "atom"]).select("step", "pts", *fields)
-    return joined.mapInArrow(lambda it: _eval(it, g, order, what), "pid long, step int, " + ", ".join(f"{c} double" for c in columns))
+    if p.limit(BROADCAST_POINTS + 1).count() <= BROADCAST_POINTS:
+        grouped = F.broadcast(grouped)
+    joined = atoms.select("step", "atom", *fields).join(grouped, ["step", "atom"]).select("step", "pts", *fields)
+    got = joined.mapInArrow(lambda it: _eval(it, g, order, what), "pid long, step int, " + ", ".join(f"{c} double" for c in columns))
+    return p.select("pid", F.col("step").cast("int").alias("step")).join(got, ["pid", "step"], "left")
 
 
 def lagrange(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int = 6) -> DataFrame:

@@ -6,13 +6,13 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.grid import GridSpec
+from ..functions.kernels import contract, gather, weights
+from ..plans.grid import GridSpec, locate
 from ..plans.lineage import cut
-from .interpolate import _eval, lagrange
+from .interpolate import lagrange
 
 
 def euler(dt: float, extent: float) -> Callable[[DataFrame], DataFrame]:
@@ -31,16 +31,19 @@ def inertial(dt: float, extent: float, lag: float) -> Callable[[DataFrame], Data
     return lambda p: p.withColumns({f"_{v}": own(v) for v in "uvw"}).withColumns({a: F.pmod(F.col(a) + dt * F.col(f"_{v}"), F.lit(float(extent))) for a, v in zip("xyz", "uvw", strict=True)} | {f"p{v}": F.col(f"_{v}") for v in "uvw"}).drop("_u", "_v", "_w")
 
 
-def track(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, advance: Callable[[DataFrame], DataFrame], order: int = 6, direction: int = 1) -> DataFrame:
+def track(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, advance: Callable[[DataFrame], DataFrame], order: int = 6, direction: int = 1, period: int | None = None, velocity: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """(pid, step, x, y, z) of start points (pid, step, x, y, z) and of every step after (direction -1: before).
 
-    Each step is one batch; its result goes through the checkpoint folder, so that plans stay those of one step.
+    Each step is one batch; its result goes through the checkpoint folder, so that plans stay those of one step. With a
+    period the stored steps are run through again and again; without, positions after the last stored step are null. velocity replaces the interpolation of stored atoms.
     """
+    stored = (lambda s: s) if period is None else (lambda s: F.pmod(s, F.lit(period)))
     now = start.select("pid", "step", "x", "y", "z", *[F.lit(None).cast("double").alias(f"p{v}") for v in "uvw"])
     out = now.select("pid", "step", "x", "y", "z")
     for _ in range(steps):
-        vel = lagrange(now.select("pid", "step", "x", "y", "z"), atoms, g, order).drop("p")
-        now = advance(now.join(vel, ["pid", "step"])).select("pid", (F.col("step") + direction).alias("step"), "x", "y", "z", "pu", "pv", "pw")
+        asked = now.select("pid", stored(F.col("step")).alias("step"), "x", "y", "z")
+        vel = (velocity(asked) if velocity else lagrange(asked, atoms, g, order)).drop("p", "step")
+        now = advance(now.join(vel, "pid")).select("pid", (F.col("step") + direction).alias("step"), "x", "y", "z", "pu", "pv", "pw")
         now = cut(now)  # it is read three times by the next step
         out = out.unionByName(now.select("pid", "step", "x", "y", "z"))
     return out
@@ -79,55 +82,68 @@ def loop_mediator(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, d
     return t.join(F.broadcast(last), F.col("step") == F.col("s") + steps).drop("s")
 
 
-def loop_database(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, dt: float, order: int = 6) -> DataFrame:
-    """The loop beside the data: a task holds its atoms of all steps and advances its particles while they stay in reach.
+#: Particles of an atom that one task advances.
+PARTICLES = 50_000
 
-    A particle that leaves its atom goes on in a next pass, at its new atom; passes end when all have finished.
+
+def loop_database(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, dt: float, order: int = 6, period: int | None = None, counters: dict[str, int] | None = None) -> DataFrame:
+    """The loop beside the data: a task holds an atom of all steps and advances its particles while they stay in it.
+
+    A particle that leaves its atom goes on in a next pass, at its new atom; passes end when all have finished. Particles
+    of an atom come in parts of PARTICLES, so a hot atom is several tasks. counters gets the passes and the rows that left.
     """
     extent = float(g.extent or g.n)
     goal = start.agg(F.max("step")).first()[0]
     if goal is None:
         return start.select("pid", "step", "x", "y", "z")
     goal += steps
+    columns = ["pid", "step", "x", "y", "z"]
 
     def run(pts: pd.DataFrame, cubes: pd.DataFrame) -> pd.DataFrame:
-        rows = {int(r.step): r for r in cubes.itertuples(index=False)}
-        code = int(pts["atom"].iloc[0]) if len(pts) else 0
-        corner = [sum(((code >> (3 * b + s)) & 1) << b for b in range(21)) for s in (2, 1, 0)]
-        out, now = [], pts[["pid", "step", "x", "y", "z"]]
-        while len(now):
-            here = np.ones(len(now), dtype=bool)
-            recs = {"pid": now.pid.to_numpy(), "step": now.step.to_numpy()}
-            for a, c in zip("xyz", corner, strict=True):
-                s = np.mod(now[a].to_numpy(), extent) / g.h
-                i = np.floor(s)
-                recs[f"i{a}"], recs[f"f{a}"] = i.astype(int) % g.n, s - i
-                here &= recs[f"i{a}"] // g.atom == c
-            done = (now.step.to_numpy() >= goal) | ~here
-            out.append(now[done])
-            now = now[~done]
-            if not len(now):
-                break
-            moved = []
-            for step, part in now.groupby("step"):
-                sel = np.isin(recs["pid"], part.pid.to_numpy()) & (recs["step"] == step)
-                dicts = pd.DataFrame({k: v[sel] for k, v in recs.items()}).to_dict("records")
-                r = rows[int(step)]
-                batch = pa.RecordBatch.from_pylist([{"step": int(step), "pts": dicts, **{f: list(getattr(r, f)) for f in "uvwp"}}])
-                j = part.merge(next(_eval(iter([batch]), g, order, "value")).to_pandas().drop(columns=["step", "p"]), on="pid")
-                moved.append(pd.DataFrame({"pid": j.pid, "step": j.step + 1, **{a: np.mod(j[a] + dt * j[v], extent) for a, v in zip("xyz", "uvw", strict=True)}}))
-            now = pd.concat(moved)
-        return pd.concat(out) if out else now
-
-    from ..plans.grid import locate
-
-    now, finished = start.select("pid", "step", "x", "y", "z"), None
-    for _ in range(steps + 1):
-        pts = locate(now, g).select("pid", "step", "x", "y", "z", "atom")
-        got = cut(pts.groupBy("atom").cogroup(atoms.groupBy("atom")).applyInPandas(lambda a, b: run(a, b) if len(a) else a[["pid", "step", "x", "y", "z"]], "pid long, step int, x double, y double, z double"))
+        if not len(pts):
+            return pts[columns]
+        code = int(pts["atom"].iloc[0])
+        corner = np.array([sum(((code >> (3 * b + s)) & 1) << b for b in range(16)) for s in (2, 1, 0)])
+        field = {int(r.step): [np.asarray(getattr(r, f), dtype=float).reshape((g.side,) * 3) for f in "uvw"] for r in cubes.itertuples(index=False)}
+        step, at = pts["step"].to_numpy().copy(), np.mod(pts[list("xyz")].to_numpy(), extent)
+        live = np.arange(len(pts))
+        while len(live):
+            s = at[live] / g.h
+            low = np.floor(s).astype(int)
+            here = (low % g.n // g.atom == corner).all(axis=1) & (step[live] < goal)
+            live, s, low = live[here], s[here], low[here]
+            for k in np.unique(step[live]):
+                some = step[live] == k
+                cube = field.get(int(k) if period is None else int(k) % period)
+                if cube is None:
+                    at[live[some]] = np.nan
+                    continue
+                w = [weights(s[some, a] - low[some, a], order) for a in range(3)]
+                base = low[some] % g.n % g.atom + g.halo
+                vel = np.stack([contract(gather(c, base, order), *w) for c in cube], axis=1)
+                at[live[some]] = np.mod(at[live[some]] + dt * vel, extent)
+            step[live] += 1
+            lost = np.isnan(at[live]).any(axis=1)
+            step[live[lost]] = goal
+        return pd.DataFrame({"pid": pts["pid"].to_numpy(), "step": step, **{a: at[:, k] for k, a in enumerate("xyz")}})
+
+    now, finished, passes, left = start.select(*columns), None, 0, 0
+    while True:
+        pts = locate(now, g).select(*columns, "atom")
+        load = cut(pts.groupBy("atom").agg(F.ceil(F.count(F.lit(1)) / PARTICLES).cast("int").alias("parts")))
+        pts = pts.join(load, "atom").withColumn("part", F.pmod(F.xxhash64("pid"), F.col("parts")).cast("int"))
+        # Only atoms with particles, once a part.
+        copies = load.select("atom", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
+        cubes = atoms.select("step", "atom", *"uvw").join(F.broadcast(copies) if copies.count() <= 100_000 else copies, "atom")
+        got = cut(pts.groupBy("atom", "part").cogroup(cubes.groupBy("atom", "part")).applyInPandas(run, "pid long, step int, x double, y double, z double"))
         done = got.where(F.col("step") >= goal)
         finished = done if finished is None else finished.unionByName(done)
         now = got.where(F.col("step") < goal)
-        if not now.limit(1).count():
+        passes += 1
+        rest = now.count()
+        left += rest
+        if not rest:
             break
+    if counters is not None:
+        counters |= {"round_trips": 1, "passes": passes, "rows_moved": left}
     return finished

@@ -21,6 +21,15 @@ class GridSpec:
     span: int = 8
     extent: float = 0.0
 
+    def __post_init__(self) -> None:
+        for name, side in (("n", self.n), ("atom", self.atom), ("partition", self.partition or self.n)):
+            if side < 1 or side & (side - 1):
+                raise ValueError(f"{name} = {side} is no power of two")
+        if self.n > 1 << 16:
+            raise ValueError(f"n = {self.n} is over {1 << 16}, the most that an address holds")
+        if not self.atom <= (self.partition or self.n) <= self.n or not 0 <= self.halo <= self.atom or self.span < 1:
+            raise ValueError("atom <= partition <= n, 0 <= halo <= atom and span >= 1 must hold")
+
     @property
     def h(self) -> float:
         return (self.extent or self.n) / self.n

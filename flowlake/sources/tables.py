@@ -87,7 +87,7 @@ def modes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.select("kx", "ky", "kz", F.expr("e0 - along * kx").alias("ax"), F.expr("e1 - along * ky").alias("ay"), F.expr("e2 - along * kz").alias("az"), F.expr("2 * pi() * e3").alias("phi"), F.expr("2 * pi() * e4").alias("omega"))
 
 
-def mode_field(points: DataFrame, m: DataFrame, t: float = 0.0, gain: Column | None = None) -> DataFrame:
+def mode_field(points: DataFrame, m: DataFrame, t: float | Column = 0.0, gain: Column | None = None) -> DataFrame:
     """u, v, w of the waves at points (columns x, y, z in [0, 2 pi)); gain damps waves. 124 waves: a broadcast of fixed size."""
     phase = F.cos(F.col("kx") * F.col("x") + F.col("ky") * F.col("y") + F.col("kz") * F.col("z") + F.col("phi") + F.col("omega") * t)
     g = F.lit(1.0) if gain is None else gain

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources.store import slab_voxels
@@ -41,3 +42,37 @@ def ingest(spark: SparkSession, slabs: str, out: str, checkpoint: str, n: int, t
 
     stream.writeStream.foreachBatch(store).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(out).drop("batch")
+
+
+def tracker(stream: DataFrame, steps: int) -> DataFrame:
+    """(pid, seq, x, y, z) after every push of a particle: rows (pid, seq, vx, vy, vz) move the particle that a state keeps, at most steps times; then its state goes.
+
+    A particle starts at the origin; pushes of a micro-batch are taken by seq.
+    """
+    import pandas as pd
+
+    def move(key, frames, state):
+        x, y, z, done = state.get if state.exists else (0.0, 0.0, 0.0, 0)
+        rows = pd.concat(list(frames)).sort_values("seq").head(max(0, steps - done))
+        out = []
+        for r in rows.itertuples(index=False):
+            x, y, z, done = x + r.vx, y + r.vy, z + r.vz, done + 1
+            out.append((key[0], r.seq, x, y, z))
+        # What is finished stays as a mark only, so that late pushes move nothing.
+        state.update((x, y, z, done) if done < steps else (0.0, 0.0, 0.0, steps))
+        yield pd.DataFrame(out, columns=["pid", "seq", "x", "y", "z"])
+
+    return stream.groupBy("pid").applyInPandasWithState(move, "pid long, seq long, x double, y double, z double", "x double, y double, z double, done int", "append", "NoTimeout")
+
+
+def late_report(events: DataFrame, bound: str, by: str, block: int = 1 << 16) -> DataFrame:
+    """(by, n, late): how many events (event_id in order of arrival, ts) a watermark of this bound would drop, for each value of a column.
+
+    The latest time before an event comes from blocks of arrivals and the maxima of the blocks before.
+    """
+    d = events.select("event_id", "ts", by, F.floor(F.col("event_id") / block).alias("_b"))
+    tops = d.groupBy("_b").agg(F.max("ts").alias("_top"))
+    before = tops.select("_b", F.max("_top").over(W.orderBy("_b").rowsBetween(W.unboundedPreceding, -1)).alias("_before"))  # one row a block
+    inside = F.max("ts").over(W.partitionBy("_b").orderBy("event_id").rowsBetween(W.unboundedPreceding, W.currentRow))
+    seen = d.withColumn("_in", inside).join(before, "_b").withColumn("_seen", F.greatest("_in", "_before"))
+    return seen.groupBy(by).agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("ts") < F.col("_seen") - F.expr(f"interval {bound}")).cast("long")).alias("late"))

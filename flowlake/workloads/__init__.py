@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import addressing, balancing, fields, operators, placement, scheduling, tracking  # noqa: F401
+from . import addressing, balancing, experiments, fields, operators, placement, scheduling, stored, tracking  # noqa: F401
 from .fields import flagship
 from .registry import ORACLES, QUERIES
 

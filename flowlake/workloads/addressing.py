@@ -88,10 +88,20 @@ def _copies(halo: int) -> str:
 _BUILD = "SELECT step, atom, count(*) AS n_cells, round(sum(u), 6) + 0.0 AS sum_u FROM stored GROUP BY ALL"
 
 
+def summed(a):
+    """Cells and their sum of every atom."""
+    return a.select("step", "atom", F.size("u").cast("long").alias("n_cells"), (F.round(F.aggregate("u", F.lit(0.0), lambda s, x: s + x), 6) + 0.0).alias("sum_u"))
+
+
+def own_sum(a, g):
+    """Sum over the atoms' own voxels, by step."""
+    top = (g.n - 1,) * 3
+    return R.crop(a, (0, 0, 0), top, g.atom, g.halo).groupBy("step").agg((F.round(F.sum("u"), 4) + 0.0).alias("sum_u"))
+
+
 def _built(spark, d, halo):
     n = T.side(spark, d)
-    a = at.build(T.tally_voxels(spark, d, n), _G(n), halo)
-    return a.select("step", "atom", F.size("u").cast("long").alias("n_cells"), (F.round(F.aggregate("u", F.lit(0.0), lambda s, x: s + x), 6) + 0.0).alias("sum_u"))
+    return summed(at.build(T.tally_voxels(spark, d, n), _G(n), halo))
 
 
 @query("atoms_build", f"WITH {_copies(4)} {_BUILD}")

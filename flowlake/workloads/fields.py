@@ -10,6 +10,7 @@ from ..operators import atoms as at
 from ..operators import filters as FI
 from ..operators import interpolate as I
 from ..operators import stats as ST
+from ..operators import times as TI
 from ..operators.schedule import order as scheduled
 from ..plans.grid import GridSpec, locate
 from ..plans.lineage import cut
@@ -58,33 +59,20 @@ def interp_stencil8(spark, d):
     return rounded(I.lagrange_stencil(T.order_points(spark, d, n), T.tally_voxels(spark, d, n), tally_grid(n), 8), *"uvwp")
 
 
-def between_steps(spark, d, points, order=4):
-    """points with a fraction of time ft: values of the stored step and the next (the last keeps its own), mixed linearly."""
-    stored, g = tally_atoms(spark, d)
-    last = T.STEPS - 1
-    each = F.explode(F.array(F.struct(F.col("step").alias("s"), (1 - F.col("ft")).alias("c")), F.struct(F.least(F.col("step") + 1, F.lit(last)).alias("s"), F.col("ft").alias("c"))))
-    asked = points.select("pid", each.alias("e"), "x", "y", "z").select("pid", F.col("e.s").alias("step"), "x", "y", "z", "e.c")
-    distinct = asked.groupBy("pid", "step", "x", "y", "z").agg(F.sum("c").alias("c"))
-    got = I.lagrange(distinct, stored, g, order).join(distinct.select("pid", "step", "c"), ["pid", "step"])
-    return got.groupBy("pid").agg(*[F.sum(F.col("c") * F.col(f)).alias(f) for f in "uvwp"])
-
-
 _FT = "pid % 10 / 10.0"
 
 
 @query("interp_time", f"WITH {S.VOXELS}, {S.order_points()}, twice AS (SELECT pid, step, x, y, z FROM pts UNION SELECT pid, least(step + 1, 6) AS step, x, y, z FROM pts), {S.stencil('twice', 4)}, val AS ({S.values(digits=None)}) SELECT pts.pid, " + ", ".join(f"round((1 - pts.{_FT}) * a.{f} + (pts.{_FT}) * b.{f}, 6) + 0.0 AS {f}" for f in "uvwp") + " FROM pts JOIN val a ON a.pid = pts.pid AND a.step = pts.step JOIN val b ON b.pid = pts.pid AND b.step = least(pts.step + 1, 6)")
 def interp_time(spark, d):
-    p = T.order_points(spark, d, T.side(spark, d)).withColumn("ft", F.col("pid") % 10 / 10.0)
-    return rounded(between_steps(spark, d, p), *"uvwp")
+    stored, g = tally_atoms(spark, d)
+    p = T.order_points(spark, d, g.n).withColumn("ft", F.col("pid") % 10 / 10.0)
+    return rounded(TI.between(p, stored, g, T.STEPS - 1), *"uvwp")
 
 
 @query("time_derivative", f"WITH {S.VOXELS} SELECT a.step, a.x, a.y, a.z, (b.u - c.u) / 2 AS dudt FROM voxels a JOIN voxels b ON b.step = a.step + 1 AND b.x = a.x AND b.y = a.y AND b.z = a.z JOIN voxels c ON c.step = a.step - 1 AND c.x = a.x AND c.y = a.y AND c.z = a.z")
 def time_derivative(spark, d):
     """Central difference over stored steps, where both neighbours are stored."""
-    v = T.tally_voxels(spark, d, T.side(spark, d))
-    near = lambda by, name: v.select((F.col("step") - by).alias("step"), "x", "y", "z", F.col("u").alias(name))
-    keys = ["step", "x", "y", "z"]
-    return v.join(near(1, "after"), keys).join(near(-1, "before"), keys).select(*keys, ((F.col("after") - F.col("before")) / 2).alias("dudt"))
+    return TI.derivative(T.tally_voxels(spark, d, T.side(spark, d))).withColumnRenamed("d", "dudt")
 
 
 def _grad_points(spark, d):
@@ -144,11 +132,13 @@ def laplacian(spark, d):
 # Filters of the wave field.
 
 
-def wave_voxels(spark, d, gain=None, n=WAVE_N):
+def wave_voxels(spark, d, gain=None, n=WAVE_N, times=(0.0,)):
+    """The waves on the grid, one step for each time."""
     m = T.modes(spark, d)
     h = 2 * math.pi / n
-    p = spark.range(n**3).select(F.lit(0).alias("step"), *[(c.cast("double") * h).alias(a) for a, c in (("x", F.expr(f"id div {n * n}")), ("y", F.expr(f"(id div {n}) % {n}")), ("z", F.col("id") % n))])
-    f = T.mode_field(p, m, gain=gain)
+    steps = spark.createDataFrame([(k, float(t)) for k, t in enumerate(times)], "step int, t double")
+    p = spark.range(n**3).join(F.broadcast(steps), F.lit(True)).select("step", "t", *[(c.cast("double") * h).alias(a) for a, c in (("x", F.expr(f"id div {n * n}")), ("y", F.expr(f"(id div {n}) % {n}")), ("z", F.col("id") % n))])
+    f = T.mode_field(p, m, F.col("t"), gain)
     return f.select("step", *[F.round(F.col(a) / h).cast("int").alias(a) for a in "xyz"], "u", "v", "w")
 
 
@@ -225,10 +215,8 @@ def structure_function(spark, d):
 
 @query("time_increment", f"WITH {S.VOXELS} SELECT lag::INT AS lag, count(*) AS n, round(avg((b.u - a.u) ^ 2), 6) + 0.0 AS moment FROM voxels a CROSS JOIN (SELECT unnest([1, 2, 3]) AS lag) JOIN voxels b ON b.step = a.step + lag AND b.x = a.x AND b.y = a.y AND b.z = a.z GROUP BY lag")
 def time_increment(spark, d):
-    v = T.tally_voxels(spark, d, T.side(spark, d))
-    other = v.select("x", "y", "z", F.explode(F.array(*[F.lit(k) for k in (1, 2, 3)])).alias("lag"), "step", F.col("u").alias("u2")).withColumn("step", F.col("step") - F.col("lag"))
-    j = v.join(other, ["step", "x", "y", "z"])
-    return j.groupBy("lag").agg(F.count(F.lit(1)).alias("n"), (F.round(F.avg(F.pow(F.col("u2") - F.col("u"), F.lit(2.0))), 6) + 0.0).alias("moment"))
+    m = TI.lagged(T.tally_voxels(spark, d, T.side(spark, d)), (1, 2, 3))
+    return m.withColumn("moment", F.round("moment", 6) + 0.0)
 
 
 @query("two_time_corr", f"WITH {S.VOXELS} SELECT a.step AS step, b.step AS other, round(corr(a.u, b.u), 6) + 0.0 AS r FROM voxels a JOIN voxels b ON b.step >= a.step AND b.x = a.x AND b.y = a.y AND b.z = a.z GROUP BY a.step, b.step")
@@ -247,16 +235,21 @@ def wave_accuracy(spark, d):
     """Relative rms error of values and gradients on the wave field, by order and grid side."""
     m = T.modes(spark, d)
     pts = T.uniform_points(T.table(spark, d, "orders"), "o_orderkey", 2 * math.pi).withColumn("step", F.lit(0))
-    exact = T.mode_field(pts, m).select("pid", *[F.col(f).alias(f"e{f}") for f in "uvw"])
+    exact = cut(T.mode_field(pts, m).select("pid", *[F.col(f).alias(f"e{f}") for f in "uvw"]))
+    # Derivatives of the waves: minus sine of the phase, times wave number.
+    phase = F.sin(F.col("kx") * F.col("x") + F.col("ky") * F.col("y") + F.col("kz") * F.col("z") + F.col("phi"))
+    slopes = {f"e{i}{j}": -F.sum(F.col(f"a{c}") * F.col(f"k{a}") * phase) for i, c in enumerate("xyz", 1) for j, a in enumerate("xyz", 1)}
+    exact_slopes = cut(pts.join(F.broadcast(m), F.lit(True)).groupBy("pid").agg(*[v.alias(k) for k, v in slopes.items()]))
     out = None
     for n in (16, 32):
         g = GridSpec(n, 8, 4, n, 1, 2 * math.pi)
-        # double precision would need other atoms: 32-bit storage bounds the error from below
-        stored = at.build(wave_voxels(spark, d, n=n).withColumn("p", F.lit(0.0)), g)
+        # 32-bit storage bounds the error from below
+        stored = cut(at.build(wave_voxels(spark, d, n=n).withColumn("p", F.lit(0.0)), g))
         for q in (2, 4, 6, 8):
-            j = I.lagrange(pts, stored, g, q).join(exact, "pid")
-            e = sum(F.pow(F.col(f) - F.col(f"e{f}"), F.lit(2.0)) for f in "uvw")
-            b = sum(F.pow(F.col(f"e{f}"), F.lit(2.0)) for f in "uvw")
-            row = j.agg(F.sqrt(F.sum(e) / F.sum(b)).alias("rel_rms")).select(F.lit(n).alias("n"), F.lit(q).alias("kernel"), "rel_rms")
-            out = row if out is None else out.unionByName(row)
+            for what, got, want, names in (("value", I.lagrange, exact, [(f, f"e{f}") for f in "uvw"]), ("gradient", I.gradient, exact_slopes, [(a, f"e{a[1:]}") for a in I.GRADIENT])):
+                j = got(pts, stored, g, q).join(want, "pid")
+                e = sum(F.pow(F.col(x) - F.col(y), F.lit(2.0)) for x, y in names)
+                b = sum(F.pow(F.col(y), F.lit(2.0)) for _, y in names)
+                row = j.agg(F.sqrt(F.sum(e) / F.sum(b)).alias("rel_rms")).select(F.lit(what).alias("what"), F.lit(n).alias("n"), F.lit(q).alias("kernel"), "rel_rms")
+                out = row if out is None else out.unionByName(row)
     return out

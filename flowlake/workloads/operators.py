@@ -12,7 +12,7 @@ from ..streaming import streams
 from . import sql as S
 from .registry import query
 from .scheduling import _located_sql, trace
-from .tracking import _scratch
+from ..plans.lineage import scratch
 
 BIG = GridSpec(1024, 64, 4, 256)
 _BIGL = _located_sql(S.uniform("events", "event_id", "1024"))
@@ -133,7 +133,7 @@ _LATE = "(SELECT max(epoch_us(ts)) - 3600000000 FROM events)"
 
 
 def _stream(spark, d, build):
-    where = _scratch(spark)
+    where = scratch(spark)
     s = build(_events_stream(spark, d, where))
     return streams.run_once(s, f"{where}/out", f"{where}/state")
 

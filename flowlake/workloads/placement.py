@@ -45,22 +45,45 @@ def placement_rescale(spark, d):
     return D.rescale(D.place(spark, 64, 4), 4)
 
 
-@query("placement_skew", f"WITH {_P64}, n AS (SELECT policy, node, count(*) * 64 AS atoms FROM (SELECT 'contiguous' AS policy, (prefix // 16) AS node FROM p UNION ALL SELECT 'roundrobin', prefix % 5 FROM p) GROUP BY ALL) SELECT policy, round(max(atoms) / avg(atoms), 6) AS skew FROM n GROUP BY policy")
+@query("placement_skew", f"WITH {_W}, m AS (SELECT prefix, weight, sum(weight) OVER (ORDER BY prefix) - weight / 2 AS mid, sum(weight) OVER () AS total FROM w), s AS (SELECT node, sum(capacity) OVER (ORDER BY node) / sum(capacity) OVER () AS share FROM c), wt AS (SELECT prefix, weight, min(node) AS node FROM m JOIN s ON mid <= share * total + 1e-9 GROUP BY prefix, weight), n AS (SELECT 'contiguous' AS policy, prefix // 13 AS node, sum(weight) AS load FROM w GROUP BY 2 UNION ALL SELECT 'roundrobin', prefix % 5, sum(weight) FROM w GROUP BY 2 UNION ALL SELECT 'weighted', node, sum(weight) FROM wt GROUP BY 2) SELECT policy, round(max(load) / (sum(load) / 5), 6) AS skew FROM n GROUP BY policy")
 def placement_skew(spark, d):
+    """The most loaded of five nodes over the mean, by requests, for each policy."""
+    w, c = _weights(spark, d)
+    placed = {"contiguous": w.withColumn("node", F.expr("prefix div 13")), "roundrobin": w.join(D.place(spark, 64, 5, "roundrobin").drop("vpid"), "prefix"), "weighted": D.place_weighted(w, c)}
     out = None
-    for policy, nodes in (("contiguous", 4), ("roundrobin", 5)):
-        n = D.place(spark, 64, nodes, policy).groupBy("node").agg((F.count(F.lit(1)) * 64).alias("atoms"))
-        s = n.agg(F.round(F.max("atoms") / F.avg("atoms"), 6).alias("skew")).select(F.lit(policy).alias("policy"), "skew")
+    for policy, p in placed.items():
+        n = p.groupBy("node").agg(F.sum("weight").alias("load"))
+        s = n.agg(F.round(F.max("load") / (F.sum("load") / 5), 6).alias("skew")).select(F.lit(policy).alias("policy"), "skew")
         out = s if out is None else out.unionByName(s)
     return out
 
 
-@query("span_colocation", "SELECT step, (step // 8)::INT AS span, ((step // 8 * 64 + prefix) % 4)::INT AS node, count(*) AS partitions FROM (SELECT unnest(range(0, 32))::INT AS step) CROSS JOIN (SELECT unnest(range(0, 64))::INT AS prefix) GROUP BY ALL")
-def span_colocation(spark, d):
-    """Steps of a span stay together; spans are dealt on."""
-    s = spark.range(32 * 64).select(F.expr("cast(id div 64 as int)").alias("step"), F.expr("cast(id % 64 as int)").alias("prefix"))
-    s = s.withColumn("span", F.expr("cast(step div 8 as int)")).withColumn("node", F.expr("cast((span * 64 + prefix) % 4 as int)"))
-    return s.groupBy("step", "span", "node").agg(F.count(F.lit(1)).alias("partitions"))
+@query("placement_lpt")
+def placement_lpt(spark, d):
+    """Loads over capacities of the five nodes, heaviest partitions first, beside those of runs along the curve."""
+    w, c = _weights(spark, d)
+    out = None
+    for policy, placed in (("lpt", D.place_lpt(w, c)), ("weighted", D.place_weighted(w, c))):
+        n = c.join(placed.groupBy("node").agg(F.sum("weight").alias("load")), "node", "left").select(F.lit(policy).alias("policy"), "node", "capacity", F.coalesce("load", F.lit(0.0)).alias("load"))
+        n = n.withColumn("over", F.col("load") / F.col("capacity"))
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
+@query("placement_remove", f"WITH {_P64}, d AS (SELECT prefix, (prefix // 16)::INT AS node, row_number() OVER (PARTITION BY prefix // 16 ORDER BY prefix) - 1 AS i FROM p) SELECT prefix, node, CASE WHEN node = 1 THEN [0, 2, 3][(i % 3 + 1)::INT] ELSE node END::INT AS new_node, node = 1 AS moved FROM d")
+def placement_remove(spark, d):
+    return D.remove_node(D.place(spark, 64, 4), 1)
+
+
+_PATOM0 = f"a AS MATERIALIZED (SELECT pid, {S.interleave(['floor(x)::BIGINT // 64', 'floor(y)::BIGINT // 64', 'floor(z)::BIGINT // 64'], 5)} AS atom FROM ({S.skewed()}))"
+_ADAPT = "n AS (SELECT depth, d.prefix, node, count(a.pid) AS n FROM d LEFT JOIN a ON a.atom // 64 = d.prefix GROUP BY ALL), g AS (SELECT prefix // 8 AS up, count(*) AS k, sum(n) AS total, min(node) AS lo, max(node) AS hi FROM n WHERE n <= 600 GROUP BY 1)"
+
+
+@query("partition_adapt", f"WITH {_P64}, d AS (SELECT 2 AS depth, prefix, (prefix // 16)::INT AS node FROM p), {_PATOM0}, {_ADAPT} SELECT 3 AS depth, prefix * 8 + k AS prefix, node FROM n CROSS JOIN (SELECT unnest(range(0, 8)) AS k) WHERE n > 600 UNION ALL SELECT 2, n.prefix, node FROM n JOIN g ON up = n.prefix // 8 WHERE n <= 600 AND NOT (k = 8 AND lo = hi AND total < 100) UNION ALL SELECT DISTINCT 1, up, node FROM n JOIN g ON up = n.prefix // 8 WHERE n <= 600 AND k = 8 AND lo = hi AND total < 100")
+def partition_adapt(spark, d):
+    """Partitions split and joined by the load that a skewed workload puts on them."""
+    p = locate(T.skewed_points(spark, d), GridSpec(1024, 64, 4, 256)).select("pid", "atom")
+    return D.adapt(_directory(spark), p, 4, 600, 100)
 
 
 def _directory(spark):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators import schedule as SC
@@ -29,14 +30,16 @@ def trace(spark, d):
 
 def _make(disc):
     def run(spark, d):
-        s = SC.order(trace(spark, d), disc)
-        return s.select("step", "pid", "seq", "atom", "code")
+        # The place of a request in the physical schedule: partitions and rows in order.
+        s = SC.order(trace(spark, d), disc).withColumn("_at", F.monotonically_increasing_id())
+        rank = F.row_number().over(W.partitionBy("step").orderBy("_at"))
+        return s.select("step", "pid", "seq", "atom", "code", rank.alias("rank"))
 
     return run
 
 
 for _disc, _short in _SHORT.items():
-    query(f"sched_trace_{_short}", f"WITH {_TRACE} SELECT step, pid, seq, atom, code FROM l")(_make(_disc))
+    query(f"sched_trace_{_short}", f"WITH {_TRACE} SELECT step, pid, seq, atom, code, row_number() OVER (PARTITION BY step ORDER BY {_ORDER[_disc]})::INT AS rank FROM l")(_make(_disc))
 
 
 def _loads_sql(stream: str, src: str, disc: str, name: str = "l") -> str:
@@ -53,7 +56,14 @@ def sched_trace_summary(spark, d):
     return out
 
 
-@query("sched_lru_sweep")
+def _lru_sql(disc: str) -> str:
+    """An access loads unless fewer than C other atoms were asked for since the last access of its own."""
+    s = f"s AS (SELECT step, atom, row_number() OVER (PARTITION BY step ORDER BY {_ORDER[disc]}) AS k FROM l), b AS (SELECT *, lag(k) OVER (PARTITION BY step, atom ORDER BY k) AS last FROM s)"
+    depth = "d AS (SELECT b.step, b.k, any_value(b.last) AS last, count(DISTINCT m.atom) AS others FROM b LEFT JOIN s m ON m.step = b.step AND m.k > b.last AND m.k < b.k GROUP BY b.step, b.k)"
+    return f"(WITH {_TRACE}, {s}, {depth} SELECT '{disc}' AS discipline, capacity::INT AS capacity, sum(CASE WHEN last IS NULL OR others >= capacity THEN 1 ELSE 0 END)::BIGINT AS loads FROM d CROSS JOIN (SELECT unnest([1, 4, 16, 64]) AS capacity) GROUP BY capacity)"
+
+
+@query("sched_lru_sweep", " UNION ALL ".join(map(_lru_sql, _ORDER)))
 def sched_lru_sweep(spark, d):
     t = trace(spark, d)
     out = None
@@ -160,3 +170,39 @@ def cost_model(spark, d):
     p = locate(T.uniform_points(T.table(spark, d, "events"), "event_id", 1024), BIG)
     n = p.groupBy(F.expr("cast(atom div 1024 as int)").alias("node")).agg(F.count(F.lit(1)).alias("points"), F.countDistinct("atom").alias("atoms"))
     return n.withColumn("seconds", F.round(F.col("atoms") * 0.01 + F.col("points") * 216 * 1e-8, 6))
+
+
+def _ratio_sql(src: str, stream: str) -> str:
+    parts = ", ".join(f"{k} AS ({_loads_sql(stream, '', k)})" for k in _ORDER)
+    return f"WITH {src}, {parts} SELECT {stream}, morton.loads AS loads, " + ", ".join(f"round({k}.loads / morton.loads, 6) AS over_{k}" for k in ("arrival", "row_major", "col_major")) + " FROM morton " + " ".join(f"JOIN {k} USING ({stream})" for k in ("arrival", "row_major", "col_major"))
+
+
+def _ratios(p, stream):
+    out = SC.loads(p, "morton", [stream]).select(stream, "loads")
+    for k in ("arrival", "row_major", "col_major"):
+        other = SC.loads(p, k, [stream]).select(stream, F.col("loads").alias("o"))
+        out = out.join(other, stream).withColumn(f"over_{k}", F.round(F.col("o") / F.col("loads"), 6)).drop("o")
+    return out
+
+
+@query("sched_speedup_trace", _ratio_sql(_TRACE, "step"))
+def sched_speedup_trace(spark, d):
+    """Atom loads of the other orders over those of the curve, by step."""
+    return _ratios(trace(spark, d), "step")
+
+
+@query("sched_speedup_volume", _ratio_sql(_prefix_sql(False), "batch"))
+def sched_speedup_volume(spark, d):
+    return _ratios(_prefixes(spark, d, False), "batch")
+
+
+_CUBE = "m AS (SELECT min(i) AS m FROM (SELECT unnest(range(1, 2000)) AS i) WHERE i ** 3 >= (SELECT count(*) FROM events))"
+_LATTICE = f"SELECT i::BIGINT AS pid, i::BIGINT AS seq, 0 AS step, (i // (m * m)) * (256.0::DOUBLE / m) AS x, ((i // m) % m) * (256.0::DOUBLE / m) AS y, (i % m) * (256.0::DOUBLE / m) AS z FROM (SELECT unnest(range(0, (SELECT count(*) FROM events))) AS i) CROSS JOIN (WITH {_CUBE} SELECT m FROM m)"
+
+
+@query("sched_lattice", _ratio_sql(_located_sql(_LATTICE), "step"))
+def sched_lattice(spark, d):
+    """The trace's first step, particles on a lattice in row-major order: arrival and row-major orders load alike."""
+    n = T.table(spark, d, "events").count()
+    p = T.lattice_points(spark, n, 256.0).withColumn("step", F.lit(0)).withColumn("seq", F.col("pid"))
+    return _ratios(locate(p, TRACE), "step")

@@ -2,15 +2,12 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import functions as F
 
 from .. import api
-from ..operators import interpolate as I
-from ..operators import stats as ST
 from ..operators import tracking as TR
 from ..operators import transport as TP
+from ..plans.lineage import scratch
 from ..sources import store as ST_
 from ..sources import tables as T
 from ..streaming import streams
@@ -21,10 +18,8 @@ from .registry import query
 DT = 0.0035
 
 
-def _start(spark, d, step=0, most=None):
-    n = T.side(spark, d)
-    e = T.table(spark, d, "events")
-    p = T.uniform_points(e if most is None else e.where(f"event_id < {most}"), "event_id", n)
+def _start(spark, d, step=0):
+    p = T.uniform_points(T.table(spark, d, "events"), "event_id", T.side(spark, d))
     return p.withColumn("step", F.lit(step)).select("pid", "step", "x", "y", "z")
 
 
@@ -92,20 +87,9 @@ def track_trace(spark, d):
     return _track(spark, d, TR.ab2, steps=6)
 
 
-@query("prehistory")
-def prehistory(spark, d):
-    """Particles in a structure (q above its mean by two deviations) at the last step, followed back to the first."""
-    stored, g = tally_atoms(spark, d)
-    start = _start(spark, d, T.STEPS - 1)
-    q = ST.invariants(I.gradient(start, stored, g, 6))
-    bound = q.agg((F.avg("q") + 2 * F.stddev_pop("q")).alias("bound"))
-    chosen = q.join(F.broadcast(bound), F.col("q") > F.col("bound")).select("pid")
-    return rounded(TR.track(start.join(chosen, "pid", "left_semi"), stored, g, 6, TR.ab2(-DT, float(g.n)), 6, -1), "x", "y", "z")
-
-
-def _three_loops(spark, d, most=None):
+def _three_loops(spark, d):
     stored, g = tally_atoms(spark, d)
-    start = _start(spark, d) if most is None else _start(spark, d, most=most)
+    start = _start(spark, d)
     client, _ = TR.loop_client(start, stored, g, 1, DT)
     runs = {"client": spark.createDataFrame(client), "mediator": TR.loop_mediator(start, stored, g, 1, DT), "database": TR.loop_database(start, stored, g, 1, DT)}
     out = None
@@ -115,44 +99,21 @@ def _three_loops(spark, d, most=None):
     return out
 
 
-@query("workflow_equivalence", f"WITH {S.VOXELS}, {_P0}, {_advance(0, 1)} SELECT place, pid, step, {_XYZ} FROM p1 CROSS JOIN (SELECT unnest(['client', 'mediator', 'database']) AS place) WHERE pid < 2000")
+@query("workflow_equivalence", f"WITH {S.VOXELS}, {_P0}, {_advance(0, 1)} SELECT place, pid, step, {_XYZ} FROM p1 CROSS JOIN (SELECT unnest(['client', 'mediator', 'database']) AS place)")
 def workflow_equivalence(spark, d):
-    """One step with the loop at the client, at the driver, and beside the data: the same positions (of the ids its SQL keeps)."""
-    return _three_loops(spark, d, 2000)
-
-
-@query("workflow_equivalence_all")
-def workflow_equivalence_all(spark, d):
-    """The same of the whole table. The client holds all positions: that is what its loop costs."""
+    """One step of the whole table with the loop at the client, at the driver, and beside the data: the same positions. The client holds all positions: that is what its loop costs."""
     return _three_loops(spark, d)
 
 
-@query("workflow_roundtrips", "SELECT place, CASE place WHEN 'client' THEN 20 WHEN 'mediator' THEN 10 WHEN 'database' THEN 1 ELSE 10 * count(*) END::BIGINT AS requests, CASE place WHEN 'client' THEN 20 * count(*) ELSE count(*) END::BIGINT AS rows_moved FROM events CROSS JOIN (SELECT unnest(['client', 'mediator', 'database', 'single']) AS place) GROUP BY place")
-def workflow_roundtrips(spark, d):
-    """Requests and rows that cross the border in ten steps, by the loop's place."""
-    n = T.table(spark, d, "events").agg(F.count(F.lit(1)).alias("n"))
-    rows = F.array(*[F.struct(F.lit(k).alias("place"), r.cast("long").alias("requests"), m.cast("long").alias("rows_moved")) for k, r, m in (("client", F.lit(20), 20 * F.col("n")), ("mediator", F.lit(10), F.col("n")), ("database", F.lit(1), F.col("n")), ("single", 10 * F.col("n"), F.col("n")))])
-    return n.select(F.explode(rows).alias("e")).select("e.*")
-
-
 # Ingest.
 
 
-def _scratch(spark) -> str:
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        import tempfile
-
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="flowlake-"))
-    return f"{sc.getCheckpointDir()}/flowlake-{uuid.uuid4().hex}"
-
-
 _VOX = f"WITH {S.VOXELS} SELECT step, x, y, z, u, v, w, p FROM voxels"
 
 
 @query("ingest_slabs", _VOX)
 def ingest_slabs(spark, d):
-    n, where = T.side(spark, d), _scratch(spark)
+    n, where = T.side(spark, d), scratch(spark)
     ST_.write_slabs(T.tally_voxels(spark, d, n), where, n, 4)
     return ST_.slab_voxels(spark.read.parquet(where), n, 4)
 
@@ -162,7 +123,7 @@ def ingest_layouts(spark, d):
     n, out = T.side(spark, d), None
     v = T.tally_voxels(spark, d, n)
     for layout in "CF":
-        where = _scratch(spark)
+        where = scratch(spark)
         ST_.write_slabs(v, where, n, 4, layout)
         s = ST_.slab_voxels(spark.read.parquet(where), n, 4, layout).groupBy("step").agg(F.count(F.lit(1)).alias("n"), F.sum("u").alias("sum_u"), F.sum(F.col("u") * F.col("x") * F.col("y")).alias("moment"))
         s = s.select(F.lit(layout).alias("layout"), "step", "n", "sum_u", "moment")
@@ -173,21 +134,11 @@ def ingest_layouts(spark, d):
 @query("ingest_incremental", _VOX)
 def ingest_incremental(spark, d):
     """Slab files through a stream in micro-batches equal the batch load."""
-    n, where = T.side(spark, d), _scratch(spark)
+    n, where = T.side(spark, d), scratch(spark)
     ST_.write_slabs(T.tally_voxels(spark, d, n), f"{where}/slabs", n, 4)
     return streams.ingest(spark, f"{where}/slabs", f"{where}/voxels", f"{where}/state", n, 4)
 
 
-@query("store_sorted_stats")
-def store_sorted_stats(spark, d):
-    """Least and greatest code of every stored file: disjoint within a folder."""
-    stored, _ = tally_atoms(spark, d)
-    where = _scratch(spark)
-    ST_.write(stored, where, 1)
-    r = ST_.file_ranges(ST_.read(spark, where))
-    return r.select("span", "vpid", F.element_at(F.split("file", "/"), -1).alias("file"), "lo", "hi")
-
-
 # Messages.
 
 
@@ -203,15 +154,6 @@ query("message_bytes_xml")(_bytes("xml"))
 query("message_bytes_json")(_bytes("json"))
 
 
-@query("null_messages", "SELECT n::BIGINT AS n, n::BIGINT AS ok FROM (SELECT unnest([100, 1000, 10000]) AS n)")
-def null_messages(spark, d):
-    out = None
-    for n in (100, 1000, 10000):
-        m = TP.null_operation(spark, n)
-        out = m if out is None else out.unionByName(m)
-    return out
-
-
 @query("batch_amortization", "SELECT b::BIGINT AS batch, count(*)::BIGINT AS requests, round(ceil(count(*) / b) * 6e-5 + count(*) * 1e-6, 9) AS cost FROM events CROSS JOIN (SELECT unnest([1, 10, 100, 1000, 10000, 100000]) AS b) GROUP BY b")
 def batch_amortization(spark, d):
     n = T.table(spark, d, "events").agg(F.count(F.lit(1)).alias("requests"))
@@ -224,11 +166,6 @@ def level_cost(spark, d):
     return api.level_cost(T.table(spark, d, "events"), 10)
 
 
-@query("api_catalog", "SELECT unnest(['get_pressure', 'get_values', 'get_velocity', 'get_velocity_gradient', 'run_rq_pdf', 'run_tracking']) AS name")
-def api_catalog(spark, d):
-    return api.catalog(spark)
-
-
 @query("api_velocity", f"WITH {S.VOXELS}, {S.order_points()}, {S.stencil('pts', 6)} SELECT pid, u, v, w FROM ({S.values()}) WHERE step = 3")
 def api_velocity(spark, d):
     stored, g = tally_atoms(spark, d)
@@ -236,11 +173,15 @@ def api_velocity(spark, d):
     return rounded(api.get_velocity(stored, g, 3, 6, pts).drop("step"), "u", "v", "w")
 
 
-@query("api_matrix")
+_PM = "pts AS (" + S.uniform("nation", "n_nationkey", S.N, "0 AS step") + ")"
+
+
+@query("api_matrix", f"WITH {S.VOXELS}, {_PM}, {S.stencil('pts', 6)} SELECT pid::INT AS i, u, v, w FROM ({S.values()})")
 def api_matrix(spark, d):
     """A matrix of points in, a matrix of velocities out."""
     import numpy as np
 
     stored, g = tally_atoms(spark, d)
-    got = api.velocity_matrix(spark, stored, g, 0, 6, np.array([[0.5, 1.5, 2.5], [3.0, 3.0, 3.0]]))
+    points = T.uniform_points(T.table(spark, d, "nation"), "n_nationkey", g.n).orderBy("pid").toPandas()
+    got = np.round(api.velocity_matrix(spark, stored, g, 0, 6, points[["x", "y", "z"]].to_numpy()), 6) + 0.0
     return spark.createDataFrame([(i, *map(float, r)) for i, r in enumerate(got)], "i int, u double, v double, w double")
