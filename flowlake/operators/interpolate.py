@@ -60,16 +60,17 @@ def _beside(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int, what:
     without a position, gets nulls."""
     if not kernel_fits(order, g):
         raise ValueError(f"order {order} needs a border of {order // 2}; use the stencil join")
-    p = cut(locate(points, g)).withColumn("chunk", F.pmod(F.xxhash64("pid"), F.lit(1 << 20)))
+    asked = cut(locate(points, g))
+    p = asked.withColumn("chunk", F.pmod(F.xxhash64("pid"), F.lit(1 << 20)))
     load = p.groupBy("step", "atom").agg(F.ceil(F.count(F.lit(1)) / CHUNK).alias("chunks"))
     p = p.join(load, ["step", "atom"]).withColumn("chunk", F.col("chunk") % F.col("chunks"))
     grouped = p.groupBy("step", "atom", "chunk").agg(F.collect_list(F.struct("pid", "ix", "iy", "iz", "fx", "fy", "fz")).alias("pts"))
     fields = "uvwp" if what == "value" else "uvw"
-    if p.limit(BROADCAST_POINTS + 1).count() <= BROADCAST_POINTS:
+    if asked.limit(BROADCAST_POINTS + 1).count() <= BROADCAST_POINTS:
         grouped = F.broadcast(grouped)
     joined = atoms.select("step", "atom", *fields).join(grouped, ["step", "atom"]).select("step", "pts", *fields)
     got = joined.mapInArrow(lambda it: _eval(it, g, order, what), "pid long, step int, " + ", ".join(f"{c} double" for c in columns))
-    return p.select("pid", F.col("step").cast("int").alias("step")).join(got, ["pid", "step"], "left")
+    return asked.select("pid", F.col("step").cast("int").alias("step")).join(got, ["pid", "step"], "left")
 
 
 def lagrange(points: DataFrame, atoms: DataFrame, g: GridSpec, order: int = 6) -> DataFrame:

@@ -40,7 +40,7 @@ def test_weights_reproduce_polynomials(order):
     assert np.allclose(weights(f, order, 2).sum(axis=1), 0)
 
 
-def test_paper_sizes():
+def test_published_sizes():
     g = GridSpec(1024, 64, 4, 256)
     assert (g.n // g.atom) ** 3 == 4096 and (g.n // g.partition) ** 3 == 64
     assert abs((1 + 2 * 4 / 64) ** 3 - 1.424) < 1e-3 and abs((1 + 2 * 4 / 128) ** 3 - 1.199) < 1e-3
