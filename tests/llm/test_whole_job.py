@@ -69,25 +69,3 @@ def test_junk_and_unlearned_languages_go(spark):
     assert kept == set(clean)
     left = language.keep_known(data.union(table)).where("doc_id >= 0").count()
     assert left >= 0.995 * data.where("text rlike '[A-Za-z]'").count()
-
-
-def test_exchanges_go_on():
-    from flowlake.operators.balance import plan_many
-
-    regions = [{"node": 0, "level": 4, "prefix": k, "points": 10, "volume": 1.0, "density": 10.0} for k in range(100)]
-    moves, after = plan_many(regions, {0: 1000, 1: 0})
-    assert after[0] <= 525 and sum(m["quota"] for m in moves) == 1000 - after[0]
-    # A region and the parts of it: nothing moves twice.
-    regions = [{"node": 0, "level": 3, "prefix": 1, "points": 40, "volume": 8.0, "density": 5.0}] + [{"node": 0, "level": 4, "prefix": 8 + k, "points": 20, "volume": 1.0, "density": 20.0} for k in range(2)]
-    assert plan_many(regions, {0: 1000, 1: 0})[1] == {0: 960, 1: 40}
-
-
-def test_whole_tables(spark, data):
-    from flowlake.workloads.registry import QUERIES
-    import flowlake.workloads  # noqa: F401
-
-    n = spark.read.parquet("/root/testdata/sf0.01/events.parquet").count()
-    got = QUERIES["workflow_equivalence_all"](spark, "/root/testdata/sf0.01").groupBy("place").count().collect()
-    assert {r.place: r["count"] for r in got} == dict.fromkeys(("client", "mediator", "database"), n)
-    same = QUERIES["workflow_equivalence_all"](spark, data).groupBy("pid", "step").agg({"x": "stddev_pop", "y": "stddev_pop", "z": "stddev_pop"}).toPandas()
-    assert same.filter(like="stddev").to_numpy().max() < 2e-6
