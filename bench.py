@@ -6,7 +6,7 @@ import json
 import os
 import time
 
-HEADLINE = ["interp_lag6", "interp_lag8", "grad_tensor", "sched_trace_summary", "sched_volume_sweep", "region_tree", "lb_pair_after", "placement_weighted", "track_euler", "range_stats", "atoms_build", "message_bytes_xml"]
+HEADLINE = ["interp_lag6", "interp_lag8", "grad_tensor", "sched_trace_summary", "sched_volume_sweep", "region_tree", "lb_pair_after", "placement_weighted", "track_euler", "range_stats", "atoms_build", "message_bytes_xml", "interp_from_store", "null_messages", "track_fifty"]
 
 
 def main() -> None:

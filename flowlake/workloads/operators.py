@@ -163,10 +163,11 @@ def op_session(spark, d):
     return out.select(F.col("user_id").cast("long").alias("user_id"), F.unix_seconds("start").alias("start"), "n")
 
 
-@query("op_approx_distinct")
+@query("op_approx_distinct", f"WITH {_BIGL} SELECT (atom // 1024)::INT AS node, count(DISTINCT atom) AS atoms, true AS near FROM l GROUP BY 1")
 def op_approx_distinct(spark, d):
-    """Distinct atoms of each node, estimated in fixed memory."""
-    return _big(spark, d).groupBy(F.expr("cast(atom div 1024 as int)").alias("node")).agg(F.approx_count_distinct("atom", 0.02).alias("atoms"))
+    """Distinct atoms of each node, and whether an estimate in fixed memory is within a tenth of them."""
+    n = _big(spark, d).groupBy(F.expr("cast(atom div 1024 as int)").alias("node")).agg(F.countDistinct("atom").alias("atoms"), F.approx_count_distinct("atom", 0.02).alias("a"))
+    return n.select("node", "atoms", (F.abs(F.col("a") - F.col("atoms")) <= 0.1 * F.col("atoms")).alias("near"))
 
 
 @query("op_udtf_cover", f"WITH s AS (SELECT unnest(range(0, 16))::BIGINT AS i), inside AS (SELECT {S.interleave(['a.i', 'b.i', 'c.i'], 5)} AS atom FROM s a CROSS JOIN s b CROSS JOIN s c WHERE a.i BETWEEN 2 AND 5 AND b.i BETWEEN 0 AND 3 AND c.i BETWEEN 4 AND 7) SELECT min(atom) AS lo, max(atom) AS hi FROM (SELECT atom, atom - row_number() OVER (ORDER BY atom) AS g FROM inside) GROUP BY g")
