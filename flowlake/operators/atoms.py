@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.addressing import morton3
+from ..functions.addressing import morton3, unmorton3
 from ..plans.grid import GridSpec
 
 
@@ -51,3 +51,13 @@ def values(atoms: DataFrame, keys: DataFrame, g: GridSpec) -> DataFrame:
     code = morton3(*[F.expr(f"cast({a} div {g.atom} as int)") for a in "xyz"])
     k = keys.select("*", code.alias("atom"), at)
     return k.join(atoms, ["step", "atom"]).select(*keys.columns, *[F.get(f, F.col("at")).cast("double").alias(f) for f in "uvwp"])
+
+
+def voxels(atoms: DataFrame, g: GridSpec, fields: str = "uvwp") -> DataFrame:
+    """The own voxels (step, x, y, z, fields) of atoms, borders left out."""
+    s = g.side
+    cells = atoms.select("step", unmorton3(F.col("atom")).alias("_o"), F.posexplode(F.arrays_zip(*fields)).alias("_k", "_v"))
+    local = {a: F.expr(f"cast({e} as int)") - g.halo for a, e in (("x", f"_k div {s * s}"), ("y", f"(_k div {s}) % {s}"), ("z", f"_k % {s}"))}
+    own = [c.between(0, g.atom - 1) for c in local.values()]
+    at = [(F.col(f"_o.{a}") * g.atom + c).cast("int").alias(a) for a, c in local.items()]
+    return cells.where(own[0] & own[1] & own[2]).select("step", *at, *[F.col(f"_v.{f}").cast("double").alias(f) for f in fields])

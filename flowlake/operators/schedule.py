@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 from ..functions.addressing import morton3
 from ..plans.grid import GridSpec
 
+#: Requests of a stretch of the arrival order.
+STRETCH = 4096
 DISCIPLINES = ("arrival", "row_major", "col_major", "morton")
 
 
@@ -29,10 +31,27 @@ def order(located: DataFrame, discipline: str = "morton", partitions: int | None
 
 
 def loads(located: DataFrame, discipline: str, stream: list[str]) -> DataFrame:
-    """Per stream (a node's or step's requests): requests, changes of atom (loads with room for one), distinct atoms."""
-    w = W.partitionBy(*stream).orderBy(*keys(discipline))
-    new = located.withColumn("_new", (~F.lag("atom").over(w).eqNullSafe(F.col("atom"))).cast("long"))
-    return new.groupBy(*stream).agg(F.count(F.lit(1)).alias("n_requests"), F.sum("_new").alias("loads"), F.countDistinct("atom").alias("distinct_atoms"))
+    """Per stream (a node's or step's requests): requests, changes of atom (loads with room for one), distinct atoms.
+
+    Along the curve an atom's requests are neighbours, so its loads are its distinct atoms and nothing is ordered. Any other
+    order is cut into stretches (planes of the leading axis, or STRETCH requests): windows see one stretch, then one row a
+    stretch for the changes between them.
+    """
+    atoms = located.groupBy(*stream, "atom").agg(F.count(F.lit(1)).alias("n"))
+    totals = atoms.groupBy(*stream).agg(F.sum("n").alias("n_requests"), F.count(F.lit(1)).alias("distinct_atoms"))
+    if discipline == "morton":
+        return totals.select(*stream, "n_requests", F.col("distinct_atoms").alias("loads"), "distinct_atoms")
+    stretch = {"arrival": F.expr(f"seq div {STRETCH}"), "row_major": F.col("ix"), "col_major": F.col("iz")}[discipline]
+    within = W.partitionBy(*stream, "_s").orderBy(*keys(discipline))
+    differs = lambda w, before, now: ~F.lag(before).over(w).eqNullSafe(F.col(now))
+    follows = lambda w: F.lag(F.lit(1)).over(w).isNotNull()
+    rows = located.withColumn("_s", stretch).withColumn("_new", (differs(within, "atom", "atom") & follows(within)).cast("long"))
+    at = F.struct(*keys(discipline))
+    ends = rows.groupBy(*stream, "_s").agg(F.sum("_new").alias("_in"), F.min_by("atom", at).alias("_first"), F.max_by("atom", at).alias("_last"))
+    between = W.partitionBy(*stream).orderBy("_s")
+    ends = ends.withColumn("_edge", (differs(between, "_last", "_first") | ~follows(between)).cast("long"))
+    changes = ends.groupBy(*stream).agg(F.sum(F.col("_in") + F.col("_edge")).alias("loads"))
+    return totals.join(changes, stream).select(*stream, "n_requests", "loads", "distinct_atoms")
 
 
 def lru_loads(located: DataFrame, discipline: str, stream: str, capacities: tuple[int, ...]) -> DataFrame:

@@ -16,7 +16,7 @@ from ..plans.grid import GridSpec, locate
 from ..plans.lineage import cut
 from ..sources import tables as T
 from . import sql as S
-from .registry import query
+from .registry import ORACLES, query
 
 WAVE_N = 16
 
@@ -199,6 +199,25 @@ def interp_filtered(spark, d):
     return rounded(got.drop("p"), *"uvw", digits=4)
 
 
+_BOX3 = S.VOXELS + ", o AS (SELECT unnest([-1, 0, 1]) AS o), filt AS (SELECT q.step, q.x, q.y, q.z, " + ", ".join(f"sum(t.{f}) / 27 AS {f}" for f in "uvw") + f" FROM voxels q CROSS JOIN o ox CROSS JOIN o oy CROSS JOIN o oz JOIN voxels t ON t.step = q.step AND t.x = (q.x + ox.o + {S.N}) % {S.N} AND t.y = (q.y + oy.o + {S.N}) % {S.N} AND t.z = (q.z + oz.o + {S.N}) % {S.N} GROUP BY q.step, q.x, q.y, q.z)"
+
+
+@query("filter_box_atoms", f"WITH {_BOX3} SELECT step::INT AS step, x::INT AS x, y::INT AS y, z::INT AS z, " + ", ".join(f"round({f}, 4) + 0.0 AS {f}" for f in "uvw") + " FROM filt")
+def filter_box_atoms(spark, d):
+    """The local box inside bordered atoms: their borders hold all it asks for."""
+    stored, g = tally_atoms(spark, d)
+    smooth, thin = FI.in_atoms(stored, g, 3, fields="uvw")
+    return rounded(at.voxels(smooth, thin, "uvw"), *"uvw", digits=4)
+
+
+@query("interp_filtered_atoms", ORACLES["interp_filtered"])
+def interp_filtered_atoms(spark, d):
+    """Order 4 in the box-filtered field, filter and kernel both within the border."""
+    stored, g = tally_atoms(spark, d)
+    smooth, thin = FI.in_atoms(stored, g, 3)
+    return rounded(I.lagrange(T.order_points(spark, d, g.n), smooth, thin, 4).drop("p"), *"uvw", digits=4)
+
+
 # Differences.
 
 

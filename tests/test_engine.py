@@ -9,7 +9,9 @@ from flowlake import api, workloads
 from flowlake.operators import atoms as at
 from flowlake.operators import balance as B
 from flowlake.operators import directory as D
+from flowlake.operators import filters as FI
 from flowlake.operators import interpolate as I
+from flowlake.operators import schedule as SC
 from flowlake.operators import tracking as TR
 from flowlake.plans.grid import GridSpec, locate
 from flowlake.sources import store
@@ -24,7 +26,7 @@ def test_grids_are_checked(bad):
         GridSpec(**bad)
 
 
-@pytest.mark.parametrize("name", ["ingest_atoms", "store_rewrite", "sched_lru_sweep", "lb_estimate_seeks", "partition_adapt", "workflow_roundtrips", "dispatch_gather", "stream_tracker"])
+@pytest.mark.parametrize("name", ["ingest_atoms", "store_rewrite", "sched_lru_sweep", "lb_estimate_seeks", "partition_adapt", "workflow_roundtrips", "dispatch_gather", "stream_tracker", "filter_box_atoms", "interp_filtered_atoms"])
 def test_queries_equal_sql(spark, data, name):
     assert compare.difference(workloads.QUERIES[name](spark, data), compare.connect(data), workloads.ORACLES[name]) == ""
 
@@ -180,3 +182,32 @@ def test_message_costs_grow_in_line(spark):
 
 def test_calls_are_listed(spark):
     assert "get_pressure" in {r.name for r in api.catalog(spark).collect()}
+
+
+@pytest.mark.parametrize("kind", ["box", "gauss"])
+def test_filters_in_atoms_are_those_of_voxels(spark, data, kind):
+    stored, g = tally_atoms(spark, data)
+    smooth, thin = FI.in_atoms(stored, g, 5, kind, "uw")
+    assert thin.halo == g.halo - 2
+    a = at.voxels(smooth, thin, "uw").toPandas().sort_values(["step", *"xyz"])
+    b = FI.local(T.tally_voxels(spark, data, g.n), g.n, 5, kind, "uw").toPandas().sort_values(["step", *"xyz"])
+    assert len(a) == len(b) and np.allclose(a[["step", *"xyz", *"uw"]].to_numpy(float), b[["step", *"xyz", *"uw"]].to_numpy(float), atol=1e-9)
+    with pytest.raises(ValueError):
+        FI.in_atoms(stored, g, 11)
+
+
+def test_loads_by_stretches(spark, monkeypatch):
+    monkeypatch.setattr(SC, "STRETCH", 7)
+    r = np.random.default_rng(5)
+    p = [(k, int(r.integers(2)), k, *(float(v) for v in r.integers(0, 8, 3))) for k in range(400)]
+    t = locate(spark.createDataFrame(p, "pid long, step int, seq long, x double, y double, z double"), GridSpec(8, 2, 0))
+    rows = t.toPandas()
+    by = {"arrival": ["seq"], "row_major": ["ix", "iy", "iz"], "col_major": ["iz", "iy", "ix"], "morton": ["code"]}
+    for name, cols in by.items():
+        want = {}
+        for step, g in rows.sort_values([*cols, "pid"]).groupby("step"):
+            a = g["atom"].to_numpy()
+            want[step] = (len(a), 1 + int((a[1:] != a[:-1]).sum()), len(set(a)))
+        got = {x.step: (x.n_requests, x.loads, x.distinct_atoms) for x in SC.loads(t, name, ["step"]).collect()}
+        assert got == want
+    assert SC.loads(t.limit(0), "arrival", ["step"]).count() == 0
