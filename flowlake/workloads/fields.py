@@ -191,7 +191,19 @@ def filter_discrepancy(spark, d):
     return out
 
 
-@query("interp_filtered", f"WITH {S.VOXELS}, {S.order_points()}, o AS (SELECT unnest([-1, 0, 1]) AS o), filt AS (SELECT q.step, q.x, q.y, q.z, " + ", ".join(f"sum(t.{f}) / 27 AS {f}" for f in "uvwp") + f" FROM voxels q CROSS JOIN o ox CROSS JOIN o oy CROSS JOIN o oz JOIN voxels t ON t.step = q.step AND t.x = (q.x + ox.o + {S.N}) % {S.N} AND t.y = (q.y + oy.o + {S.N}) % {S.N} AND t.z = (q.z + oz.o + {S.N}) % {S.N} GROUP BY q.step, q.x, q.y, q.z), {S.stencil('pts', 4, voxels='filt')} SELECT pid, step, " + ", ".join(f"round(sum(cx * cy * cz * {f}), 4) + 0.0 AS {f}" for f in "uvw") + " FROM st GROUP BY pid, step")
+def _box_sql(width: int, fields: str) -> str:
+    """filt: the tally field under a box, one axis after the other."""
+    r, out, src = width // 2, [f"o AS (SELECT unnest(range({-(width // 2)}, {width // 2 + 1})) AS o)"], "voxels"
+    for a in "xyz":
+        name = "filt" if a == "z" else f"along_{a}"
+        on = " AND ".join(f"t.{b} = (q.{b} + o.o + {S.N}) % {S.N}" if b == a else f"t.{b} = q.{b}" for b in "xyz")
+        sums = ", ".join(f"sum(t.{f}) / {2 * r + 1} AS {f}" for f in fields)
+        out.append(f"{name} AS MATERIALIZED (SELECT q.step, q.x, q.y, q.z, {sums} FROM {src} q CROSS JOIN o JOIN {src} t ON t.step = q.step AND {on} GROUP BY q.step, q.x, q.y, q.z)")
+        src = name
+    return f"{S.VOXELS}, " + ", ".join(out)
+
+
+@query("interp_filtered", f"WITH {_box_sql(3, 'uvwp')}, {S.order_points()}, {S.stencil('pts', 4, voxels='filt')} SELECT pid, step, " + ", ".join(f"round(sum(cx * cy * cz * {f}), 4) + 0.0 AS {f}" for f in "uvw") + " FROM st GROUP BY pid, step")
 def interp_filtered(spark, d):
     n = T.side(spark, d)
     smooth = FI.local(T.tally_voxels(spark, d, n), n, 3, fields="uvwp")
@@ -199,10 +211,7 @@ def interp_filtered(spark, d):
     return rounded(got.drop("p"), *"uvw", digits=4)
 
 
-_BOX3 = S.VOXELS + ", o AS (SELECT unnest([-1, 0, 1]) AS o), filt AS (SELECT q.step, q.x, q.y, q.z, " + ", ".join(f"sum(t.{f}) / 27 AS {f}" for f in "uvw") + f" FROM voxels q CROSS JOIN o ox CROSS JOIN o oy CROSS JOIN o oz JOIN voxels t ON t.step = q.step AND t.x = (q.x + ox.o + {S.N}) % {S.N} AND t.y = (q.y + oy.o + {S.N}) % {S.N} AND t.z = (q.z + oz.o + {S.N}) % {S.N} GROUP BY q.step, q.x, q.y, q.z)"
-
-
-@query("filter_box_atoms", f"WITH {_BOX3} SELECT step::INT AS step, x::INT AS x, y::INT AS y, z::INT AS z, " + ", ".join(f"round({f}, 4) + 0.0 AS {f}" for f in "uvw") + " FROM filt")
+@query("filter_box_atoms", f"WITH {_box_sql(3, 'uvw')} SELECT step::INT AS step, x::INT AS x, y::INT AS y, z::INT AS z, " + ", ".join(f"round({f}, 4) + 0.0 AS {f}" for f in "uvw") + " FROM filt")
 def filter_box_atoms(spark, d):
     """The local box inside bordered atoms: their borders hold all it asks for."""
     stored, g = tally_atoms(spark, d)
