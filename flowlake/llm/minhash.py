@@ -14,7 +14,8 @@ Texts with equal words are one class from the start. Then, in two steps, both li
   only through shingles that some other text of the open buckets has. The weight of these bounds its similarity with
   any of them, and a pair's similarity by the weights of both, exactly; texts that the bound rules out leave. What is
   left of a bucket comes together, in pairs of bounded blocks, and pairs that no bound and no signature rules out are
-  verified there: no pairs are shuffled. A bucket of more than SPLIT members is first divided by further bands.
+  verified there: no pairs are shuffled. A bucket of more than SPLIT members is first divided by further bands, which joins most
+  of its components; then all of its blocks are compared, whatever its size, as long as it holds several components.
 
 Signatures rule a pair out where fewer than AGREE of K coordinates agree (probability 4e-5 at similarity 0.8).
 
@@ -48,7 +49,7 @@ LOW = -3
 CHUNK = 1 << 20
 #: Coordinates that must agree before texts are compared.
 AGREE = 39
-#: Members of a bucket that is divided by further bands, and how often at most (a pair of 0.8 then still meets with 0.94).
+#: Members of a bucket that is first divided by further bands, and how often at most.
 SPLIT = 8192
 DEPTH = 3
 #: Members and bytes of a block.
@@ -316,22 +317,40 @@ def cross_links(members: DataFrame, texts: DataFrame, least: float) -> DataFrame
     own = cut(texts.join(ids.hint("merge"), "id", "left_semi"))
     lone = lone_weight(own)
     members = members.join(lone.hint("merge"), "id", "left").withColumn("shared", F.col("weight") - F.coalesce("lone", F.lit(0))).drop("lone")
-    now = cut(_still_open(members.where(F.col("shared") >= F.lit(least) * F.col("weight"))).withColumn("last", F.col("place")))
-    done = []
+    now, early = cut(_still_open(members.where(F.col("shared") >= F.lit(least) * F.col("weight")))), None
+    if now.where(F.col("n") > SPLIT).limit(1).count():
+        early = cut(_in_blocks(_divided(now), own, least))
+        labels = cut(now.select("id", "comp").distinct())
+        ends = early.join(labels.select(F.col("id").alias("a"), F.col("comp").alias("ca")).hint("merge"), "a")
+        ends = ends.join(labels.select(F.col("id").alias("b"), F.col("comp").alias("cb")).hint("merge"), "b")
+        one = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("comp"), "component")
+        now = now.join(one.hint("merge"), "comp", "left").withColumn("comp", F.coalesce("component", "comp")).drop("component", "n", "bytes")
+        now = cut(_still_open(now))
+    links = _in_blocks(now, own, least)
+    return links if early is None else early.unionByName(links)
+
+
+def _divided(now: DataFrame) -> DataFrame:
+    """Members of the buckets of more than SPLIT, each bucket divided by its later bands until no part is larger. This only finds links
+    early: a part that stays large, and a pair that meets in no later band, is left to the blocks of the whole bucket."""
+    now, small = now.withColumn("last", F.col("place")).where(F.col("n") > SPLIT), None
     for _ in range(DEPTH):
-        large = now.where(F.col("n") > SPLIT)
-        if not large.limit(1).count():
-            break
-        done.append(now.where(F.col("n") <= SPLIT))
-        # Again by every later band (32 bits of the packed signature): a pair meets wherever it agrees once more.
+        # By every later band (32 bits of the packed signature): a pair meets wherever it agrees once more.
         later = F.explode(F.sequence(F.col("last") + 1, F.lit(BANDS - 1)))
         half = F.get("sig", (F.col("last") / 2).cast("int"))
         value = F.when(F.col("last") % 2 == 0, half.bitwiseAND(F.lit(0xFFFFFFFF))).otherwise(F.shiftrightunsigned(half, 32))
-        parts = large.drop("n", "bytes").where(F.col("last") < BANDS - 1).select(*[c for c in large.columns if c not in ("last", "n", "bytes")], later.alias("last"))
+        parts = now.where(F.col("last") < BANDS - 1).select(*[c for c in now.columns if c not in ("last", "n", "bytes")], later.alias("last"))
         now = cut(_still_open(parts.withColumn("key", F.xxhash64("key", "last", value))))
-    for d in done:
-        now = now.unionByName(d)
-    # Every pair of a bucket's blocks: a member of block b goes to (b, j) for all j, so a row is moved once a block.
+        part = now.where(F.col("n") <= SPLIT)
+        small = part if small is None else small.unionByName(part)
+        now = now.where(F.col("n") > SPLIT)
+        if not now.limit(1).count():
+            break
+    return small
+
+
+def _in_blocks(now: DataFrame, own: DataFrame, least: float) -> DataFrame:
+    """Links (a, b) between components in every pair of a bucket's blocks: a member of block b goes to (b, j) for all j, so a row is moved once a block."""
     count = F.greatest(F.ceil(F.col("n") / BLOCK), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
     own_block = now.withColumn("nb", count).withColumn("b", F.pmod(F.xxhash64("id", F.lit(5)), F.col("nb")).cast("int"))
     placed = own_block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).withColumn("i", F.least("b", "o")).withColumn("j", F.greatest("b", "o"))

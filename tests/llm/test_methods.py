@@ -55,6 +55,21 @@ def test_large_group_of_edits(spark, block, split, monkeypatch):
     assert all(want[got[i]] == want[i] for i in got)
 
 
+def test_pairs_of_a_large_bucket_without_a_later_band(spark, monkeypatch):
+    """Two texts that meet in one band only are found however large that band's bucket is."""
+    monkeypatch.setattr(minhash, "SPLIT", 3)
+    r = np.random.default_rng(3)
+    sig = r.integers(0, 256, (8, minhash.K), dtype=np.uint8)
+    text = " ".join(f"w{i}" for i in range(60))
+    for place in (2, minhash.BANDS - 1):
+        sig[1] = sig[0]
+        sig[1].reshape(minhash.BANDS, -1)[np.arange(minhash.BANDS) != place, 0] ^= 1
+        members = [(7, place, i, i, s.view(np.int64).tolist(), 56, 360) for i, s in enumerate(sig)]
+        members = spark.createDataFrame(members, "key long, place int, id long, comp long, sig array<long>, weight long, size long")
+        texts = spark.createDataFrame([(i, text) for i in range(8)], "id long, text string")
+        assert [tuple(sorted(x)) for x in minhash.cross_links(members, texts, 0.8).collect()] == [(0, 1)]
+
+
 def test_recall_of_near_copies(spark):
     """Every pair of similarity 0.8 or more among the documents of a table, against brute force."""
     table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
