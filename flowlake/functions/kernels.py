@@ -31,9 +31,10 @@ def weights(f: np.ndarray, order: int, derivative: int = 0) -> np.ndarray:
 
 def gather(cube: np.ndarray, base: np.ndarray, order: int) -> np.ndarray:
     """[points, q, q, q] neighbourhoods out of a stored atom; base: place of the voxel below, in stored coordinates."""
-    s = nodes(order)
-    i, j, k = (base[:, a, None] + s for a in range(3))
-    return cube[i[:, :, None, None], j[:, None, :, None], k[:, None, None, :]]
+    s, (_, b, c) = nodes(order), cube.shape
+    around = ((s[:, None, None] * b + s[:, None]) * c + s).ravel()
+    at = ((base[:, 0] * b + base[:, 1]) * c + base[:, 2])[:, None] + around
+    return np.take(cube.reshape(-1), at).reshape(len(base), order, order, order)
 
 
 def contract(block: np.ndarray, wx: np.ndarray, wy: np.ndarray, wz: np.ndarray) -> np.ndarray:

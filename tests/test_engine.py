@@ -2,6 +2,7 @@
 
 import compare
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -211,3 +212,28 @@ def test_loads_by_stretches(spark, monkeypatch):
         got = {x.step: (x.n_requests, x.loads, x.distinct_atoms) for x in SC.loads(t, name, ["step"]).collect()}
         assert got == want
     assert SC.loads(t.limit(0), "arrival", ["step"]).count() == 0
+
+
+@pytest.mark.parametrize(("order", "brick"), [(8, 4), (4, 4), (8, 2), (4, 16)])
+def test_stencils_across_bricks(spark, monkeypatch, order, brick):
+    """Shares of bricks add up to the whole stencil, around the box's ends and where voxels are missing."""
+    from flowlake.functions.kernels import nodes, weights
+
+    monkeypatch.setattr(I, "BRICK", brick)
+    n, r = 16, np.random.default_rng(order)
+    there = r.random((n, n, n)) < 0.8
+    there[:9, :9, :9] = False
+    field = r.normal(size=(4, n, n, n)) * there
+    voxels = spark.createDataFrame([(0, *map(int, c), *map(float, field[(slice(None), *c)])) for c in zip(*np.nonzero(there), strict=True)], "step int, x int, y int, z int, u double, v double, w double, p double")
+    places = [*map(tuple, r.uniform(-n, 2 * n, (60, 3))), (4.5, 4.5, 4.5), (0.0, 15.99, 8.0)]
+    points = spark.createDataFrame([(k, 0, *map(float, x)) for k, x in enumerate(places)] + [(900, 0, None, 1.0, 1.0), (901, 5, 1.0, 1.0, 1.0)], "pid long, step int, x double, y double, z double")
+    want = {}
+    for k, x in enumerate(places):
+        low = [int(np.floor(c % n)) for c in x]
+        i = np.ix_(*[(b + nodes(order)) % n for b in low])
+        wx, wy, wz = (weights(np.array([c % n - b]), order)[0] for c, b in zip(x, low, strict=True))
+        if there[i].any():
+            want[k] = [np.einsum("ijk,i,j,k", f[i], wx, wy, wz) for f in field]
+    got = {row.pid: [row.u, row.v, row.w, row.p] for row in I.lagrange_stencil(points, voxels, GridSpec(n, 4), order).collect()}
+    assert got.keys() == want.keys() and len(want) > 40 and 60 not in want  # no voxel around that place
+    assert all(np.allclose(got[k], want[k], atol=1e-9) for k in want)
