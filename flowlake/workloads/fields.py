@@ -261,23 +261,12 @@ def two_time_corr(spark, d):
 @query("wave_accuracy")
 def wave_accuracy(spark, d):
     """Relative rms error of values and gradients on the wave field, by order and grid side."""
-    m = T.modes(spark, d)
     pts = T.uniform_points(T.table(spark, d, "orders"), "o_orderkey", 2 * math.pi).withColumn("step", F.lit(0))
-    exact = cut(T.mode_field(pts, m).select("pid", *[F.col(f).alias(f"e{f}") for f in "uvw"]))
-    # Derivatives of the waves: minus sine of the phase, times wave number.
-    phase = F.sin(F.col("kx") * F.col("x") + F.col("ky") * F.col("y") + F.col("kz") * F.col("z") + F.col("phi"))
-    slopes = {f"e{i}{j}": -F.sum(F.col(f"a{c}") * F.col(f"k{a}") * phase) for i, c in enumerate("xyz", 1) for j, a in enumerate("xyz", 1)}
-    exact_slopes = cut(pts.join(F.broadcast(m), F.lit(True)).groupBy("pid").agg(*[v.alias(k) for k, v in slopes.items()]))
-    out = None
+    exact, out = T.mode_values(T.modes(spark, d)), None
     for n in (16, 32):
         g = GridSpec(n, 8, 4, n, 1, 2 * math.pi)
         # 32-bit storage bounds the error from below
         stored = cut(at.build(wave_voxels(spark, d, n=n).withColumn("p", F.lit(0.0)), g))
-        for q in (2, 4, 6, 8):
-            for what, got, want, names in (("value", I.lagrange, exact, [(f, f"e{f}") for f in "uvw"]), ("gradient", I.gradient, exact_slopes, [(a, f"e{a[1:]}") for a in I.GRADIENT])):
-                j = got(pts, stored, g, q).join(want, "pid")
-                e = sum(F.pow(F.col(x) - F.col(y), F.lit(2.0)) for x, y in names)
-                b = sum(F.pow(F.col(y), F.lit(2.0)) for _, y in names)
-                row = j.agg(F.sqrt(F.sum(e) / F.sum(b)).alias("rel_rms")).select(F.lit(what).alias("what"), F.lit(n).alias("n"), F.lit(q).alias("kernel"), "rel_rms")
-                out = row if out is None else out.unionByName(row)
+        rows = I.errors(pts, stored, g, [2, 4, 6, 8], exact).select("what", F.lit(n).alias("n"), "kernel", "rel_rms")
+        out = rows if out is None else out.unionByName(rows)
     return out

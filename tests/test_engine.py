@@ -237,3 +237,23 @@ def test_stencils_across_bricks(spark, monkeypatch, order, brick):
     got = {row.pid: [row.u, row.v, row.w, row.p] for row in I.lagrange_stencil(points, voxels, GridSpec(n, 4), order).collect()}
     assert got.keys() == want.keys() and len(want) > 40 and 60 not in want  # no voxel around that place
     assert all(np.allclose(got[k], want[k], atol=1e-9) for k in want)
+
+
+def test_accuracy_stores_no_point(spark, data):
+    """Errors are summed beside the atoms: no row of a point is stored in the shared folder, and points are moved once a grid."""
+    import math
+    import os
+
+    folder = spark.conf.get("spark.checkpoint.dir")
+    size = lambda: sum(os.path.getsize(os.path.join(r, f)) for r, _, fs in os.walk(folder) for f in fs)
+    g = GridSpec(16, 8, 4, 16, 1, 2 * math.pi)
+    stored = I.cut(at.build(workloads.fields.wave_voxels(spark, data).withColumn("p", F.lit(0.0)), g))
+    points = T.uniform_points(T.table(spark, data, "orders"), "o_orderkey", 2 * math.pi).withColumn("step", F.lit(0))
+    before = size()
+    exact = T.mode_values(T.modes(spark, data))
+    e = {(r.what, r.kernel): r.rel_rms for r in I.errors(points, stored, g, [4, 8], exact).collect()}
+    assert size() == before and e["value", 8] < e["value", 4] < e["gradient", 4]
+    j = I.lagrange(points, stored, g, 4).toPandas().set_index("pid").sort_index()
+    p = points.toPandas().set_index("pid").sort_index()
+    want = exact(p[list("xyz")].to_numpy())[0]
+    assert np.isclose(e["value", 4], np.sqrt(((j[list("uvw")].to_numpy() - want) ** 2).sum() / (want**2).sum()))
