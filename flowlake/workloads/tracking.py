@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from .. import api
@@ -90,8 +91,11 @@ def track_trace(spark, d):
 def _three_loops(spark, d):
     stored, g = tally_atoms(spark, d)
     start = _start(spark, d)
-    client, _ = TR.loop_client(start, stored, g, 1, DT)
-    runs = {"client": spark.createDataFrame(client), "mediator": TR.loop_mediator(start, stored, g, 1, DT), "database": TR.loop_database(start, stored, g, 1, DT)}
+    where = scratch(spark)
+    for k, piece in enumerate(TR.client_pieces(start, stored, g, 1, DT, {})):
+        spark.createDataFrame(pa.Table.from_pandas(piece, preserve_index=False)).write.parquet(f"{where}/piece={k}")
+    client = spark.read.schema("pid long, step int, x double, y double, z double").parquet(where)
+    runs = {"client": client, "mediator": TR.loop_mediator(start, stored, g, 1, DT), "database": TR.loop_database(start, stored, g, 1, DT)}
     out = None
     for k, r in runs.items():
         r = rounded(r.select(F.lit(k).alias("place"), "pid", F.col("step").cast("int").alias("step"), "x", "y", "z"), "x", "y", "z")
@@ -101,7 +105,7 @@ def _three_loops(spark, d):
 
 @query("workflow_equivalence", f"WITH {S.VOXELS}, {_P0}, {_advance(0, 1)} SELECT place, pid, step, {_XYZ} FROM p1 CROSS JOIN (SELECT unnest(['client', 'mediator', 'database']) AS place)")
 def workflow_equivalence(spark, d):
-    """One step of the whole table with the loop at the client, at the driver, and beside the data: the same positions. The client holds all positions: that is what its loop costs."""
+    """One step of the whole table with the loop at the client, at the driver, and beside the data: the same positions. All positions pass through the client, in pieces: that is what its loop costs."""
     return _three_loops(spark, d)
 
 

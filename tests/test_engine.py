@@ -239,6 +239,31 @@ def test_stencils_across_bricks(spark, monkeypatch, order, brick):
     assert all(np.allclose(got[k], want[k], atol=1e-9) for k in want)
 
 
+def test_regions_keep_particles(spark, data, monkeypatch):
+    """One pass where a region is the whole grid; smaller regions take more passes to the same places."""
+    stored, g = tally_atoms(spark, data)
+    start = T.uniform_points(T.table(spark, data, "events").where("event_id < 80"), "event_id", g.n).withColumn("step", F.lit(0))
+    got, passes = [], []
+    for size in (TR.REGION_BYTES, 1):
+        monkeypatch.setattr(TR, "REGION_BYTES", size)
+        counters = {}
+        got.append(TR.loop_database(start, stored, g, 8, 0.02, period=T.STEPS, counters=counters).toPandas().set_index("pid").sort_index())
+        passes.append(counters["passes"])
+    assert passes[0] == 1 < passes[1] and np.allclose(got[0].to_numpy(float), got[1].to_numpy(float), atol=1e-9)
+
+
+def test_client_holds_a_piece_at_a_time(spark, data, monkeypatch):
+    stored, g = tally_atoms(spark, data)
+    start = T.uniform_points(T.table(spark, data, "events").where("event_id < 200"), "event_id", g.n).withColumn("step", F.lit(0))
+    whole, counted = TR.loop_client(start, stored, g, 2, 0.0035)
+    monkeypatch.setattr(TR, "CLIENT_ROWS", 30)
+    counters = {}
+    pieces = list(TR.client_pieces(start, stored, g, 2, 0.0035, counters))
+    assert len(pieces) == 7 and max(map(len, pieces)) < 60 and counters == counted == {"round_trips": 4, "rows_moved": 800}
+    a, b = (p.set_index("pid").sort_index() for p in (whole, pd.concat(pieces)))
+    assert len(a) == 200 and np.array_equal(a.to_numpy(), b.to_numpy())
+
+
 def test_accuracy_stores_no_point(spark, data):
     """Errors are summed beside the atoms: no row of a point is stored in the shared folder, and points are moved once a grid."""
     import math
