@@ -12,12 +12,6 @@ from .operators import stats, tracking
 from .plans.grid import GridSpec
 
 
-def catalog(spark: SparkSession) -> DataFrame:
-    """Names of this module's calls: what it defines that begins with get_ or run_."""
-    names = sorted(n for n, f in globals().items() if n.startswith(("get_", "run_")) and callable(f))
-    return spark.createDataFrame([(n,) for n in names], "name string")
-
-
 def route_one(g: GridSpec, step: int, place: tuple[float, float, float], nodes: int) -> int:
     """The node that holds a place at a step, worked out without a directory's look-up; the same key places atoms."""
     size = float(g.extent or g.n)

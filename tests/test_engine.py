@@ -6,7 +6,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from flowlake import api, workloads
+from flowlake import workloads
 from flowlake.operators import atoms as at
 from flowlake.operators import balance as B
 from flowlake.operators import directory as D
@@ -177,14 +177,10 @@ def test_filtered_paths_part_slowly(spark, data):
 
 
 def test_message_costs_grow_in_line(spark):
-    f = workloads.QUERIES["message_fit"](spark, "").first()
+    f = workloads.QUERIES["message_fit"](spark, "/root/testdata/sf0.1").first()
     assert f.each > 0 and f.r2 > 0.5
 
 
-def test_calls_are_listed(spark):
-    assert "get_pressure" in {r.name for r in api.catalog(spark).collect()}
-
-
 @pytest.mark.parametrize("kind", ["box", "gauss"])
 def test_filters_in_atoms_are_those_of_voxels(spark, data, kind):
     stored, g = tally_atoms(spark, data)
@@ -282,3 +278,11 @@ def test_accuracy_stores_no_point(spark, data):
     p = points.toPandas().set_index("pid").sort_index()
     want = exact(p[list("xyz")].to_numpy())[0]
     assert np.isclose(e["value", 4], np.sqrt(((j[list("uvw")].to_numpy() - want) ** 2).sum() / (want**2).sum()))
+
+
+@pytest.mark.parametrize("name", ["boundary_shift", "halo_overhead", "kernel_fits", "null_messages", "op_udtf_cover", "partition_merge", "partition_split", "placement_four", "placement_remove", "placement_rescale"])
+def test_jobs_on_a_given_table(spark, data, name):
+    """They read a table of the folder, and equal SQL."""
+    q = workloads.QUERIES[name](spark, data)
+    assert any(f.startswith("file:///root/testdata/sf0.001/") for f in q.inputFiles())
+    assert compare.difference(q, compare.connect(data), workloads.ORACLES[name]) == ""
