@@ -65,8 +65,8 @@ def sweep(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, dts: list
     return now.select(F.expr(f"pid div {k}").alias("pid"), F.expr(f"cast(pid % {k} as int)").alias("param"), "step", "x", "y", "z")
 
 
-#: Particles that the client holds at a time.
-CLIENT_ROWS = 500_000
+#: Particles that the client holds at a time. The driver's JVM holds several copies of what a message sends.
+CLIENT_ROWS = 100_000
 
 
 def client_pieces(start: DataFrame, atoms: DataFrame, g: GridSpec, steps: int, dt: float, counters: dict[str, int], order: int = 6) -> Iterator[pd.DataFrame]:
