@@ -2,15 +2,17 @@
 
 Words are counted over all training texts (a shuffle by word hash; the counts grow with the corpus). Classes come by
 exchange in two levels. The SEEDS most frequent words move in turn, each to the class that raises the mutual
-information of neighbouring classes most, until few moves are left. Then every other word of the table (the HEAD most
-frequent ones, used twice or more) makes its move against the classes so found: its neighbours' classes are counted
-over all training texts, and it goes to the class that gives them, and it, the highest likelihood. What is rarer, and
-what is unknown, shares one rare class. Class transitions are then counted anew over all texts. A text's probability
+information of neighbouring classes most, until few moves are left. Then every other word used twice or more, however
+many there are, makes its move against the classes so found: its neighbours' classes are counted over all training
+texts, and it goes to the class that gives them, and it, the highest likelihood. Words used once show what unknown
+words are like: both share one rare class. Class transitions are then counted anew over all texts. A text's probability
 is the product of class-transition and word-emission probabilities, both smoothed, so they sum to one (unknown words
 count as one word).
 
-Scoring looks words up in the table (HEAD words at most, shipped to workers); the counts of all rarer words come by a
-join on their hashes, summed per text. Words are known by 64-bit hashes.
+Counting transitions and scoring look words up in a table shipped to workers (HEAD words, the seeds and the end at
+most). Where more words are used twice or more, the others' classes and counts stay in a table of Spark: each text's
+words are joined with it by their hashes, and come to the text as a list. The counts of words used once come by a join
+on their hashes, summed per text. Words are known by 64-bit hashes.
 
 Nulls count as empty texts: one end token. With no training text N = 0, V = 0 and every token is unknown. Repeated rows
 count, and are answered, as often as they stand; extra columns are left out.
@@ -22,13 +24,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import U, WHITE, bound_batches, cut, hashed_words, mix, pieces, release, table
 
 END = 0x7E57E57E57E57E57
-#: Words looked up in the workers; the rest is joined. 16 bytes each.
+#: Words looked up in the workers (16 bytes each), beside the seeds; the rest is joined.
 HEAD = 1 << 19
 #: Words whose classes are found by moves in turn, uses of any other word that has a class of its own choice, and classes.
 SEEDS = 1000
@@ -183,13 +186,57 @@ def _lookup(words: np.ndarray) -> Lookup:
     return _FOUND[key]
 
 
+def _beyond(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.RecordBatch]:
+    """(key, w): the distinct words of each text (text, key) that the table lacks."""
+    find = _lookup(broadcast.value.words).find
+    for b in (p for batch in batches for p in pieces(batch, [0], CHUNK)):
+        row, h = tokens(b.column(0).to_pylist())
+        lacks = find(h) < 0
+        row, h = row[lacks], h[lacks]
+        order = np.lexsort((h, row))
+        row, h = row[order], h[order]
+        new = np.append(True, (row[1:] != row[:-1]) | (h[1:] != h[:-1]))[: len(h)]
+        yield pa.RecordBatch.from_arrays([b.column(1).take(pa.array(row[new])), pa.array(h[new].view(np.int64))], names=["key", "w"])
+    release()
+
+
+def attach(rows: DataFrame, broadcast, far: DataFrame) -> DataFrame:
+    """rows (doc_id, text, ...) with a list of those words of far (w, c, cls) that the text holds, as last column.
+
+    Rows that share a key share a list, which then holds the words of all of them: lists may hold more than a text has.
+    """
+    keyed = rows.withColumn("key", F.xxhash64("doc_id", "text"))
+    words = keyed.select("text", "key").mapInArrow(lambda it: _beyond(it, broadcast), "key long, w long")
+    lists = words.join(far.hint("merge"), "w").groupBy("key").agg(F.collect_set(F.struct("w", "c", "cls")).alias("far"))
+    return keyed.join(lists.hint("merge"), "key", "left").select(*rows.columns, "far")
+
+
+def _attached(h: np.ndarray, place: np.ndarray, lists: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of tokens that the table lacks and lists hold: where they are, their counts and classes."""
+    flat = lists.flatten()
+    w, c, cls = (pc.struct_field(flat, k).to_numpy(zero_copy_only=False) for k in ("w", "c", "cls"))
+    if not len(w):
+        return np.empty(0, dtype=np.int64), c, cls
+    w, first = np.unique(w.view(U), return_index=True)
+    lacks = np.flatnonzero(place < 0)
+    at = np.minimum(np.searchsorted(w, h[lacks]), len(w) - 1)
+    hit = w[at] == h[lacks]
+    at = first[at[hit]]
+    return lacks[hit], c[at], cls[at]
+
+
 def _neighbours(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.RecordBatch]:
-    """Counts of neighbouring symbols of a partition; each text begins behind an end."""
+    """Counts of neighbouring symbols of a partition's texts (text or text, far); each text begins behind an end."""
     t: Table = broadcast.value
     find = _lookup(t.words).find
     dense = np.zeros(t.symbols * t.symbols, dtype=np.int64)
     for b in (p for batch in batches for p in pieces(batch, [0], CHUNK)):
-        s = t.symbol[find(tokens(b.column(0).to_pylist())[1])].astype(np.int64)
+        h = tokens(b.column(0).to_pylist())[1]
+        place = find(h)
+        s = t.symbol[place].astype(np.int64)
+        if b.num_columns > 1:
+            at, _, cls = _attached(h, place, b.column(1))
+            s[at] = cls
         before = np.concatenate(([t.symbols - 1], s[:-1]))
         dense += np.bincount(before * t.symbols + s, minlength=len(dense))
     some = np.flatnonzero(dense)
@@ -197,111 +244,158 @@ def _neighbours(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.Rec
     release()
 
 
-def _contexts(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.RecordBatch]:
-    """(place, seen): for words of the table the classes before and behind, as 32-bit numbers slot * 2**24 + count."""
+def _contexts(batches: Iterator[pa.RecordBatch], broadcast, beyond: bool) -> Iterator[pa.RecordBatch]:
+    """(w, seen): for words of the table, and beyond it, the classes before and behind, as 32-bit numbers slot * 2**24 + count."""
     t: Table = broadcast.value
     find = _lookup(t.words).find
     held: list[np.ndarray] = []
+    held_w: list[np.ndarray] = []
+    held_slot: list[np.ndarray] = []
 
-    def summed() -> pa.RecordBatch:
-        key, n = np.unique(np.concatenate(held), return_counts=True)
-        held.clear()
+    def summed(keys: np.ndarray, words: np.ndarray) -> pa.RecordBatch:
+        key, n = np.unique(keys, return_counts=True)
         place = key // (2 * SYMBOLS)
         first = np.flatnonzero(np.append(True, place[1:] != place[:-1])) if len(place) else np.empty(0, dtype=np.int64)
         data = (((key % (2 * SYMBOLS)) << 24) + n).astype(np.uint32)
         ends = (4 * np.append(first, len(key))).astype(np.int32)
         seen = pa.Array.from_buffers(pa.binary(), len(first), [None, pa.py_buffer(ends), pa.py_buffer(data)])
-        return pa.RecordBatch.from_arrays([pa.array(place[first].astype(np.int32)), seen], names=["place", "seen"])
+        return pa.RecordBatch.from_arrays([pa.array(words[place[first]].view(np.int64)), seen], names=["w", "seen"])
+
+    def flush(least: int) -> Iterator[pa.RecordBatch]:
+        if sum(map(len, held)) >= least:
+            yield summed(np.concatenate(held), t.words)
+            held.clear()
+        if sum(map(len, held_w)) >= least:
+            words, at = np.unique(np.concatenate(held_w), return_inverse=True)
+            yield summed(at * 2 * SYMBOLS + np.concatenate(held_slot), words)
+            held_w.clear()
+            held_slot.clear()
 
     for b in (p for batch in batches for p in pieces(batch, [0], CHUNK)):
-        place = find(tokens(b.column(0).to_pylist())[1]).astype(np.int64)
+        h = tokens(b.column(0).to_pylist())[1]
+        place = find(h).astype(np.int64)
         s = t.symbol[place]
-        some = (place >= 0) & (s == RARE)
         before, behind = np.concatenate(([STOP], s[:-1])), np.append(s[1:], STOP)
+        some = (place >= 0) & (s == RARE)
         held += [place[some] * 2 * SYMBOLS + before[some], place[some] * 2 * SYMBOLS + SYMBOLS + behind[some]]
-        if sum(map(len, held)) >= GATHER:
-            yield summed()
-    if held:
-        yield summed()
+        if beyond:
+            some = place < 0
+            held_w += [h[some], h[some]]
+            held_slot += [before[some], SYMBOLS + behind[some]]
+        yield from flush(GATHER)
+    yield from flush(1)
     release()
 
 
 def _choose(batches: Iterator[pa.RecordBatch], pairs: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """(place, cls) of rows (place, seen) sorted by place: the class of the highest likelihood given the neighbours' classes."""
+    """(w, cls) of rows (w, seen) sorted by w: the class of the highest likelihood given the neighbours' classes."""
     n = pairs + 0.5
     before, behind = np.log(n[:, :CLASSES]), np.log(n[:CLASSES].T)
     size = np.log(n.sum(axis=1))[:CLASSES] + np.log(n.sum(axis=0))[:CLASSES]
     carried: tuple[int, np.ndarray] | None = None
 
-    def chosen(places: np.ndarray, seen: np.ndarray) -> pa.RecordBatch:
+    def chosen(words: np.ndarray, seen: np.ndarray) -> pa.RecordBatch:
         left, right = seen[:, :SYMBOLS], seen[:, SYMBOLS:]
         gain = left @ before + right @ behind - left.sum(axis=1, keepdims=True) * size
-        return pa.RecordBatch.from_arrays([pa.array(places.astype(np.int32)), pa.array(gain.argmax(axis=1).astype(np.int32))], names=["place", "cls"])
+        return pa.RecordBatch.from_arrays([pa.array(words), pa.array(gain.argmax(axis=1).astype(np.int32))], names=["w", "cls"])
 
     for batch in batches:
         for at in range(0, batch.num_rows, 4096):
             b = batch.slice(at, 4096)
-            places, owner = np.unique(b.column(0).to_numpy(), return_inverse=True)
+            words, owner = np.unique(b.column(0).to_numpy(), return_inverse=True)
             data = b.column(1).to_pylist()
             entries = np.frombuffer(b"".join(data), dtype=np.uint32)
             owner = np.repeat(owner, [len(x) // 4 for x in data])
-            seen = np.bincount(owner * 2 * SYMBOLS + (entries >> 24), weights=entries & 0xFFFFFF, minlength=len(places) * 2 * SYMBOLS).reshape(len(places), -1)
+            seen = np.bincount(owner * 2 * SYMBOLS + (entries >> 24), weights=entries & 0xFFFFFF, minlength=len(words) * 2 * SYMBOLS).reshape(len(words), -1)
             if carried is not None:
-                if carried[0] == places[0]:
+                if carried[0] == words[0]:
                     seen[0] += carried[1]
                 else:
                     yield chosen(np.array([carried[0]]), carried[1][None])
-            carried = int(places[-1]), seen[-1].copy()
-            if len(places) > 1:
-                yield chosen(places[:-1], seen[:-1])
+            carried = int(words[-1]), seen[-1].copy()
+            if len(words) > 1:
+                yield chosen(words[:-1], seen[:-1])
     if carried is not None:
         yield chosen(np.array([carried[0]]), carried[1][None])
     release()
 
 
+class Near:
+    """What workers need to score: the table's words, counts and classes (the last: of any other word), and probabilities in log10."""
+
+    def __init__(self, words: np.ndarray, c: np.ndarray, cls: np.ndarray, step: np.ndarray, lost: np.ndarray, base_lost: float):
+        self.words, self.c, self.cls, self.step, self.lost, self.base_lost = words, c, cls, step, lost, base_lost
+
+
 class Model:
-    """What workers need to score: the table's words, counts and classes, and probabilities in log10."""
+    """Counts, classes and probabilities. The table's words are here; far (w, c, cls) has the others used LEAST_USES times or more, if any."""
 
     def __init__(self, counts: DataFrame):
-        # N, V; HEAD rows of counts: bounded.
+        # N, V; HEAD rows of counts, the seeds and the end: bounded.
         all_ = counts.agg(F.count(F.lit(1)).alias("v"), F.sum("c").alias("n")).first()
         self.v, self.n = int(all_.v), int(all_.n or 0)
         # Frequent enough: from the smallest bucket of counts on with which no more than HEAD words come.
         bucket = F.floor(F.log2(F.col("c").cast("double")) * 64)
         sizes = counts.groupBy(bucket.alias("b")).agg(F.count(F.lit(1)).alias("n"), F.min("c").alias("c")).orderBy(F.desc("b")).collect()
-        self.least, room = 1 << 62, HEAD
+        least, room = 1 << 62, HEAD
         for r in sizes:
-            room -= r.n
-            if room < 0:
+            if r.n > room:
                 break
-            self.least = int(r.c)
-        head = counts.where(F.col("c") >= self.least).toArrow()
+            room -= r.n
+            least = int(r.c)
+        #: Is a word (w, c) in the table.
+        self.near = (F.col("c") >= least) | (F.col("w") == END)
+        if HEAD - room <= SEEDS < self.v:
+            last = counts.where(F.col("w") != END).orderBy(F.desc("c"), "w").limit(SEEDS).collect()[-1]  # a few rows
+            self.near |= (F.col("c") > last.c) | ((F.col("c") == last.c) & (F.col("w") <= last.w))
+        head = counts.where(self.near).toArrow()
         w, c = (head.column(k).combine_chunks().to_numpy() for k in ("w", "c"))
         order = np.lexsort((w, -c))
-        self.words, self.c = w[order].view(U), c[order]
-        self.is_end = self.words == U(END)
+        self.near_words, self.c = w[order].view(U), c[order]
+        self.is_end = self.near_words == U(END)
         self.seeds = np.flatnonzero(~self.is_end)[:SEEDS]
+        self.far: DataFrame | None = None
+        self.far_v = counts.where(~self.near & (F.col("c") >= LEAST_USES)).count() if least > LEAST_USES else 0
 
     def fit(self, pairs: np.ndarray, cls: np.ndarray) -> None:
         """Probabilities from counts of neighbouring classes and the class of each word of the table."""
         follows = pairs.sum(axis=0)
         p = (follows + 1) / (follows.sum() + SYMBOLS)
         self.step = np.log10((pairs + SMOOTH * p) / (pairs.sum(axis=1, keepdims=True) + SMOOTH))
-        self.cls = np.append(cls, RARE).astype(np.int8)
+        self.near_cls = np.append(cls, RARE).astype(np.int8)
         own = cls < CLASSES
         self.total = np.bincount(cls[own], weights=self.c[own], minlength=CLASSES)
+        if self.far is not None:
+            for r in self.far.groupBy("cls").agg(F.sum("c").alias("c")).collect():  # CLASSES rows
+                self.total[r.cls] += r.c
         # Rare words share their class's probability by uses and one more; one such share is left to the unknown.
         ends = int(self.is_end.sum())
-        self.rare_n = self.n - int(self.c[own].sum()) - int(self.c[self.is_end].sum())
-        self.rare_v = self.v - int(own.sum()) - ends
+        self.rare_n = self.n - int(self.total.sum()) - int(self.c[self.is_end].sum())
+        self.rare_v = self.v - int(own.sum()) - self.far_v - ends
         # Of a class: what its words' uses, and one more of a rare word, are divided by.
         self.lost = np.log10(np.append(np.maximum(self.total, 1), [self.rare_n + self.rare_v + 1, 1]))
         self.base_lost = np.log10(self.n + self.v + 1)
 
+    def shipped(self) -> Near:
+        return Near(self.near_words, self.c, self.near_cls, self.step, self.lost, self.base_lost)
+
+    def _listed(self, column: str) -> np.ndarray:
+        return np.empty(0, dtype=np.int64) if self.far is None else self.far.orderBy("w").select(column).toPandas()[column].to_numpy(np.int64)
+
+    @property
+    def words(self) -> np.ndarray:
+        """The words of the table and of far. To look at small models: collects far, as cls does; training and scoring use neither."""
+        return np.append(self.near_words, self._listed("w").view(U))
+
+    @property
+    def cls(self) -> np.ndarray:
+        """The classes of words, and of any other."""
+        return np.concatenate((self.near_cls[:-1], self._listed("cls"), [RARE]))
+
 
 def _score(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.RecordBatch]:
     """Per text one row of what the table knows (w null), and one row for each other distinct word with its uses."""
-    m: Model = broadcast.value
+    m: Near = broadcast.value
     find = _lookup(m.words).find
     names = ["k", "doc_id", "held_out", "w", "whole", "n", "known", "base", "score"]
     for b in (p for batch in batches for p in pieces(batch, [3], CHUNK)):
@@ -311,14 +405,18 @@ def _score(batches: Iterator[pa.RecordBatch], broadcast) -> Iterator[pa.RecordBa
         place = find(h)
         cls = np.where(h == U(END), STOP, m.cls[place].astype(np.int64))
         c = np.where(place >= 0, m.c[np.maximum(place, 0)] if len(m.c) else 0, 0).astype(np.float64)
+        known = place >= 0
+        if b.num_columns > 4:
+            at, uses, own = _attached(h, place, b.column(4))
+            c[at], cls[at], known[at] = uses, own, True
         emit = np.where(cls == STOP, 0.0, np.log10(c + (cls == RARE) + (cls == STOP)) - m.lost[cls])
         lp = m.step[np.concatenate(([STOP], cls[:-1])), cls] + emit
         per = lambda w: np.bincount(row, weights=w, minlength=n)
         yield pa.RecordBatch.from_arrays(
-            [pa.array(ids), b.column(0), b.column(1), pa.array(mix(ids.view(U)).view(np.int64)), pa.array(np.ones(n, bool)), pa.array(np.bincount(row, minlength=n)), pa.array(per(place >= 0).astype(np.int64)), pa.array(per(np.log10(c + 1.0) - m.base_lost)), pa.array(per(lp))],
+            [pa.array(ids), b.column(0), b.column(1), pa.array(mix(ids.view(U)).view(np.int64)), pa.array(np.ones(n, bool)), pa.array(np.bincount(row, minlength=n)), pa.array(per(known).astype(np.int64)), pa.array(per(np.log10(c + 1.0) - m.base_lost)), pa.array(per(lp))],
             names=names,
         )
-        far = place < 0
+        far = ~known
         if far.any():
             order = np.lexsort((h[far], row[far]))
             r, x = row[far][order], h[far][order]
@@ -336,10 +434,11 @@ def count(train: DataFrame) -> DataFrame:
     return train.select(F.col("text").cast("string")).mapInArrow(_count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
 
 
-def neighbours(texts: DataFrame, t: Table) -> np.ndarray:
-    """[symbols, symbols] counts of neighbouring symbols."""
-    shipped = texts.sparkSession.sparkContext.broadcast(t)  # HEAD words at most
-    got = texts.mapInArrow(lambda it: _neighbours(it, shipped), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toPandas()  # symbols squared at most
+def neighbours(texts: DataFrame, t: Table, far: DataFrame | None = None) -> np.ndarray:
+    """[symbols, symbols] counts of neighbouring symbols of texts (text, doc_id); far (w, c, cls): symbols of words that the table lacks."""
+    shipped = texts.sparkSession.sparkContext.broadcast(t)  # HEAD words, the seeds and the end at most
+    rows = texts.select("text") if far is None else attach(texts, shipped, far).select("text", "far")
+    got = rows.mapInArrow(lambda it: _neighbours(it, shipped), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toPandas()  # symbols squared at most
     out = np.zeros(t.symbols**2)
     out[got["pair"].to_numpy(dtype=np.int64)] = got["n"]
     shipped.destroy()
@@ -349,42 +448,49 @@ def neighbours(texts: DataFrame, t: Table) -> np.ndarray:
 def train(docs: DataFrame) -> tuple[Model, DataFrame]:
     bound_batches(docs.sparkSession)
     counts = cut(count(docs))
-    m, texts = Model(counts), docs.select(F.col("text").cast("string"))
+    m, texts = Model(counts), docs.select(F.col("text").cast("string"), F.col("doc_id").cast("long"))
     # The seeds' classes, by moves in turn.
     k = len(m.seeds)
-    symbol = np.full(len(m.words), k, dtype=np.int64)
+    symbol = np.full(len(m.near_words), k, dtype=np.int64)
     symbol[m.seeds] = np.arange(k)
     symbol[m.is_end] = k + 1
-    among = neighbours(texts, Table(m.words, symbol, k + 2))
+    among = neighbours(texts, Table(m.near_words, symbol, k + 2))
     found = exchange(among, k + 2, k, CLASSES)
-    cls = np.full(len(m.words), RARE, dtype=np.int64)
+    cls = np.full(len(m.near_words), RARE, dtype=np.int64)
     cls[m.seeds] = found[:k]
     cls[m.is_end] = STOP
     # The move of every other word.
     pairs = np.zeros((SYMBOLS, SYMBOLS))
     np.add.at(pairs, (found[:, None], found[None, :]), among)
     may = np.flatnonzero((cls == RARE) & (m.c >= LEAST_USES))
-    if len(may):
-        shipped = docs.sparkSession.sparkContext.broadcast(Table(m.words, cls, SYMBOLS))
-        seen = texts.mapInArrow(lambda it: _contexts(it, shipped), "place int, seen binary").repartition("place").sortWithinPartitions("place")
-        moved = seen.mapInArrow(lambda it: _choose(it, pairs), "place int, cls int").toArrow()  # HEAD rows at most
-        to = np.full(len(m.words), RARE, dtype=np.int64)
-        to[moved.column("place").to_numpy()] = moved.column("cls").to_numpy()
+    if len(may) or m.far_v:
+        beyond = m.far_v > 0
+        shipped = docs.sparkSession.sparkContext.broadcast(Table(m.near_words, cls, SYMBOLS))
+        seen = texts.select("text").mapInArrow(lambda it: _contexts(it, shipped, beyond), "w long, seen binary").repartition("w").sortWithinPartitions("w")
+        chosen = seen.mapInArrow(lambda it: _choose(it, pairs), "w long, cls int")
+        if beyond:
+            own = cut(chosen.join(counts.where(F.col("c") >= LEAST_USES).hint("merge"), "w").select("w", "c", "cls"))
+            m.far, chosen = own.where(~m.near), own.where(m.near).select("w", "cls")
+        moved = chosen.toArrow()  # the table's rows at most
+        to = np.full(len(m.near_words), RARE, dtype=np.int64)
+        to[Lookup(m.near_words).find(moved.column("w").to_numpy().view(U))] = moved.column("cls").to_numpy()
         cls[may] = to[may]
         shipped.destroy()
         release()
-    m.fit(neighbours(texts, Table(m.words, cls, SYMBOLS)), cls)
+    m.fit(neighbours(texts, Table(m.near_words, cls, SYMBOLS), m.far), cls)
     return m, counts
 
 
 def score(docs: DataFrame, model: Model, counts: DataFrame) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every document."""
     bound_batches(docs.sparkSession)
-    shipped = docs.sparkSession.sparkContext.broadcast(model)
+    shipped = docs.sparkSession.sparkContext.broadcast(model.shipped())
     rows = docs.select(F.col("doc_id").cast("long"), held_out(F.col("doc_id")).alias("held_out"), F.expr("monotonically_increasing_id()").alias("k"), F.col("text").cast("string"))
+    if model.far is not None:
+        rows = attach(rows, shipped, model.far)
     parts = rows.mapInArrow(lambda it: _score(it, shipped), "k long, doc_id long, held_out boolean, w long, whole boolean, n long, known long, base double, score double")
-    if model.v > len(model.words):
-        rest = counts.where(F.col("c") < model.least).select(F.col("w").alias("_w"), "c")
+    if model.v > len(model.near_words) + model.far_v:
+        rest = counts.where(~model.near & (F.col("c") < LEAST_USES) if model.far_v else ~model.near).select(F.col("w").alias("_w"), "c")
         parts = parts.join(rest.hint("merge"), (F.col("w") == F.col("_w")) & ~F.col("whole"), "left")
         more = F.when(~F.col("whole") & F.col("c").isNotNull(), F.log10(F.col("c") + 1.0) * F.col("n")).otherwise(0.0)
         known = F.when(~F.col("whole") & F.col("c").isNotNull(), F.col("n")).otherwise(0)

@@ -273,6 +273,27 @@ def test_classes_beyond_the_seeds(spark, monkeypatch):
     assert sum(max(v.count("l"), v.count("r")) for v in kinds.values()) >= 0.9 * sum(map(len, kinds.values()))
 
 
+@pytest.mark.parametrize("head", [5, 60, 400])
+def test_words_beyond_the_table(spark, data, monkeypatch, head):
+    """However few words the table takes, every word used twice or more has the class, and every text the score, of a table of all."""
+    monkeypatch.setattr(brown, "SEEDS", 30)
+    d = spark.read.parquet(f"{data}/documents.parquet").limit(60)
+    # A few long texts, whose ends are rarer than many words, null, and repeated rows.
+    d = d.groupBy((d.doc_id % 9).alias("doc_id")).agg(F.concat_ws(" ", F.sort_array(F.collect_list("text"))).alias("text"))
+    d = d.unionByName(d.limit(2)).unionByName(spark.createDataFrame([(20, None), (21, "never seen zq1 zq1"), (22, "")], "doc_id long, text string")).coalesce(2)
+    d = common.cut(d)
+    whole, all_counts = brown.train(d.where("doc_id <> 21"))
+    want = sorted(map(tuple, brown.score(d, whole, all_counts).collect()))
+    monkeypatch.setattr(brown, "HEAD", head)
+    m, counts = brown.train(d.where("doc_id <> 21"))
+    classes = lambda m: {int(w): int(k) for w, k in zip(m.words, m.cls[:-1]) if k != brown.RARE}
+    assert classes(m) == classes(whole) and (m.rare_n, m.rare_v) == (whole.rare_n, whole.rare_v)
+    got = sorted(map(tuple, brown.score(d, m, counts).collect()))
+    assert [r[:5] for r in got] == [r[:5] for r in want]
+    assert np.allclose([r[5:] for r in got], [r[5:] for r in want])
+    assert len(m.near_words) <= max(head, 30) + 31 < len(whole.words)
+
+
 def test_long_texts_hash_alike(monkeypatch):
     rng = random.Random(0)
     raw = " ".join("x" * rng.randrange(1, 40) + str(rng.random()) for _ in range(3000)).encode() + b" " + b"y" * 70_000
