@@ -12,10 +12,12 @@ Texts with equal words are one class from the start. Then, in two steps, both li
   large group of copies of one text joins it at once.
 * A bucket whose members, its centre aside, still lie in several components is open. A text can link with another one
   only through shingles that some other text of the open buckets has. The weight of these bounds its similarity with
-  any of them, and a pair's similarity by the weights of both, exactly; texts that the bound rules out leave. What is
-  left of a bucket comes together, in pairs of bounded blocks, and pairs that no bound and no signature rules out are
-  verified there: no pairs are shuffled. A bucket of more than SPLIT members is first divided by further bands, which joins most
-  of its components; then all of its blocks are compared, whatever its size, as long as it holds several components.
+  any of them, and a pair's similarity by the weights of both, exactly; texts that the bound rules out, with any of their
+  bucket, leave. What is left of a bucket comes together, in pairs of bounded blocks, and pairs that no bound and no
+  signature rules out are verified there: no pairs are shuffled. The members of a bucket's largest component are compared
+  with the others only, not with one another. Of a bucket with more than SPLIT others, these are first divided by further
+  bands, which joins most of their components; then all of its blocks are compared, whatever its size, as long as it holds
+  several components.
 
 Signatures rule a pair out where fewer than AGREE of K coordinates agree (probability 4e-5 at similarity 0.8).
 
@@ -49,7 +51,7 @@ LOW = -3
 CHUNK = 1 << 20
 #: Coordinates that must agree before texts are compared.
 AGREE = 39
-#: Members of a bucket that is first divided by further bands, and how often at most.
+#: Members of a bucket, outside its largest component, that are first divided by further bands, and how often at most.
 SPLIT = 8192
 DEPTH = 3
 #: Members and bytes of a block.
@@ -311,29 +313,40 @@ def _still_open(members: DataFrame) -> DataFrame:
     return members.join(several.hint("merge"), "key")
 
 
+def _sized(members: DataFrame) -> DataFrame:
+    """_still_open, where n and bytes count what is outside the bucket's largest component, as outside tells; rest_n and rest_bytes count that component."""
+    per = members.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
+    several = per.groupBy("key").agg(F.max(F.struct("n", "bytes", "comp")).alias("top"), F.count(F.lit(1)).alias("comps"), F.sum("n").alias("n"), F.sum("bytes").alias("bytes")).where("comps > 1")
+    several = several.select("key", F.col("top.comp").alias("top"), (F.col("n") - F.col("top.n")).alias("n"), (F.col("bytes") - F.col("top.bytes")).alias("bytes"), F.col("top.n").alias("rest_n"), F.col("top.bytes").alias("rest_bytes"))
+    return members.join(several.hint("merge"), "key").withColumn("outside", F.col("comp") != F.col("top")).drop("top")
+
+
 def cross_links(members: DataFrame, texts: DataFrame, least: float) -> DataFrame:
     """Verified links (a, b) between components, of members (key, place, id, comp, sig, weight, size) that share a bucket."""
     ids = members.select("id").distinct()
     own = cut(texts.join(ids.hint("merge"), "id", "left_semi"))
     lone = lone_weight(own)
     members = members.join(lone.hint("merge"), "id", "left").withColumn("shared", F.col("weight") - F.coalesce("lone", F.lit(0))).drop("lone")
-    now, early = cut(_still_open(members.where(F.col("shared") >= F.lit(least) * F.col("weight")))), None
+    # What is shared bounds the similarity with the lightest member of a bucket, and so with every other.
+    lightest = members.groupBy("key").agg(F.min("weight").alias("lightest"))
+    members = members.join(lightest.hint("merge"), "key").where((F.col("shared") >= F.lit(least) * F.col("weight")) & ((F.col("weight") + F.col("lightest")) * least <= F.col("shared") * (1 + least) + 1e-9)).drop("lightest")
+    now, early = cut(_sized(members)), None
     if now.where(F.col("n") > SPLIT).limit(1).count():
         early = cut(_in_blocks(_divided(now), own, least))
         labels = cut(now.select("id", "comp").distinct())
         ends = early.join(labels.select(F.col("id").alias("a"), F.col("comp").alias("ca")).hint("merge"), "a")
         ends = ends.join(labels.select(F.col("id").alias("b"), F.col("comp").alias("cb")).hint("merge"), "b")
         one = components(ends.select(F.col("ca").alias("a"), F.col("cb").alias("b"))).select(F.col("id").alias("comp"), "component")
-        now = now.join(one.hint("merge"), "comp", "left").withColumn("comp", F.coalesce("component", "comp")).drop("component", "n", "bytes")
-        now = cut(_still_open(now))
+        now = now.join(one.hint("merge"), "comp", "left").withColumn("comp", F.coalesce("component", "comp")).select(*members.columns)
+        now = cut(_sized(now))
     links = _in_blocks(now, own, least)
     return links if early is None else early.unionByName(links)
 
 
 def _divided(now: DataFrame) -> DataFrame:
-    """Members of the buckets of more than SPLIT, each bucket divided by its later bands until no part is larger. This only finds links
-    early: a part that stays large, and a pair that meets in no later band, is left to the blocks of the whole bucket."""
-    now, small = now.withColumn("last", F.col("place")).where(F.col("n") > SPLIT), None
+    """Members outside the largest component of the buckets with more than SPLIT of them, divided by their later bands until no part is
+    larger. This only finds links early: a part that stays large, and a pair that meets in no later band, is left to the blocks of the whole bucket."""
+    now, small = now.withColumn("last", F.col("place")).where((F.col("n") > SPLIT) & F.col("outside")).drop("n", "bytes"), None
     for _ in range(DEPTH):
         # By every later band (32 bits of the packed signature): a pair meets wherever it agrees once more.
         later = F.explode(F.sequence(F.col("last") + 1, F.lit(BANDS - 1)))
@@ -346,14 +359,19 @@ def _divided(now: DataFrame) -> DataFrame:
         now = now.where(F.col("n") > SPLIT)
         if not now.limit(1).count():
             break
-    return small
+    return small.withColumns({"rest_n": F.lit(0), "rest_bytes": F.lit(0)})
 
 
 def _in_blocks(now: DataFrame, own: DataFrame, least: float) -> DataFrame:
-    """Links (a, b) between components in every pair of a bucket's blocks: a member of block b goes to (b, j) for all j, so a row is moved once a block."""
-    count = F.greatest(F.ceil(F.col("n") / BLOCK), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
-    own_block = now.withColumn("nb", count).withColumn("b", F.pmod(F.xxhash64("id", F.lit(5)), F.col("nb")).cast("int"))
-    placed = own_block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).withColumn("i", F.least("b", "o")).withColumn("j", F.greatest("b", "o"))
+    """Links (a, b) between components in every pair of a bucket's blocks but those of its largest component (not outside): a member of
+    block b goes to (b, j) for all such j, so a row is moved once a block."""
+    blocks = lambda n, size: F.greatest(F.ceil(n / BLOCK), F.ceil(size / BLOCK_BYTES)).cast("int")
+    one = blocks(F.col("n") + F.col("rest_n"), F.col("bytes") + F.col("rest_bytes")) == 1
+    now = now.withColumn("nb", F.when(one, 1).otherwise(blocks(F.col("n"), F.col("bytes")))).withColumn("rest_nb", F.when(one, 0).otherwise(blocks(F.col("rest_n"), F.col("rest_bytes")))).withColumn("outside", F.col("outside") | one)
+    h = F.xxhash64("id", F.lit(5))
+    own_block = now.withColumn("b", F.when(F.col("outside"), F.pmod(h, F.col("nb"))).otherwise(F.col("nb") + F.pmod(h, F.greatest(F.col("rest_nb"), F.lit(1)))).cast("int"))
+    others = F.when(F.col("outside"), F.col("nb") + F.col("rest_nb")).otherwise(F.col("nb"))
+    placed = own_block.withColumn("o", F.explode(F.sequence(F.lit(0), others - 1))).withColumn("i", F.least("b", "o")).withColumn("j", F.greatest("b", "o"))
     full = placed.join(own.hint("merge"), "id").select("key", "i", "j", "id", "comp", "place", "weight", "shared", "sig", "text", F.when(F.col("i") == F.col("j"), 0).otherwise((F.col("b") == F.col("j")).cast("int")).alias("side"))
     parts = max(full.sparkSession.sparkContext.defaultParallelism, int(full.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     return full.repartition(parts, "key", "i", "j").sortWithinPartitions("key", "i", "j").mapInArrow(lambda it: _blocks(it, least), "a long, b long")

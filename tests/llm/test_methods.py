@@ -8,6 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from flowlake.llm import brown, common, hnsw, html_text, minhash, mixing, secrets, spotsigs, url_filter
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -70,6 +71,26 @@ def test_pairs_of_a_large_bucket_without_a_later_band(spark, monkeypatch):
         assert [tuple(sorted(x)) for x in minhash.cross_links(members, texts, 0.8).collect()] == [(0, 1)]
 
 
+def test_large_component_is_not_divided(spark, monkeypatch):
+    """However large a bucket's main component, what is outside is compared with all of it; only what is outside counts for a division."""
+    monkeypatch.setattr(minhash, "BLOCK", 8)
+    monkeypatch.setattr(minhash, "SPLIT", 20)
+    monkeypatch.setattr(minhash, "_divided", None)
+    a, b, c = ([f"{x}{i}" for i in range(60)] for x in "abc")
+    edited = lambda w, i: " ".join([*w[:i], f"new{i}", *w[i + 1 :]])
+    texts = [edited(a, i % 56) for i in range(60)] + [" ".join(a), edited(b, 50), " ".join(b), " ".join(c)]
+    sig = np.arange(minhash.K, dtype=np.uint8).view(np.int64).tolist()
+    members = [(7, 0, i, 0 if i < 60 else i, sig, 56, 336) for i in range(64)]
+    members = spark.createDataFrame(members, "key long, place int, id long, comp long, sig array<long>, weight long, size long")
+    got = minhash.cross_links(members, spark.createDataFrame(list(enumerate(texts)), "id long, text string"), 0.8).collect()
+    assert {tuple(sorted(0 if i < 60 else i for i in x)) for x in got} == {(0, 60), (61, 62)}
+    # The pipeline's stage, by brute force.
+    sets = [minhash.shingles(t) for t in texts]
+    want = roots(64, [(i, j) for i in range(64) for j in range(i) if minhash.similarity(sets[i], sets[j]) >= 0.8])
+    kept = corpus_pipeline.drop_near_copies(spark, docs(spark, texts), "").collect()
+    assert sorted(r.doc_id for r in kept) == sorted(set(want)) == [0, 61, 63]
+
+
 def test_recall_of_near_copies(spark):
     """Every pair of similarity 0.8 or more among the documents of a table, against brute force."""
     table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
